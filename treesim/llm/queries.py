@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontaminate, exact_dedup, licenses, secrets, sentence_pieces, token_counts, toxicity, url_filter, warc
+from . import decontaminate, exact_dedup, licenses, near_duplicates, secrets, sentence_pieces, token_counts, toxicity, url_filter, warc
 from .common import table
 
 #: Fixed: the SQL twins split words alike.
@@ -99,6 +99,10 @@ FROM dw LEFT JOIN covered USING (doc_id) LEFT JOIN named USING (doc_id)
 """
 
 
+def op8_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_duplicates.classify(table(spark, sf_dir, "documents"))
+
+
 def op9_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     manifest = warc.write(table(spark, sf_dir, "pages"))
     return warc.read(manifest).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to", "intact")
@@ -110,7 +114,7 @@ def op10_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_sentence_pieces, op2_toxicity, op3_secrets, op4_license_scan, op5_url_filter, op6_exact_dedup, op7_decontamination, op9_warc, op10_token_counts)}
+    return {f.__name__: f for f in (op1_sentence_pieces, op2_toxicity, op3_secrets, op4_license_scan, op5_url_filter, op6_exact_dedup, op7_decontamination, op8_ngram_jaccard_join, op9_warc, op10_token_counts)}
 
 
 def oracle_sql() -> dict[str, str]:
