@@ -7,11 +7,13 @@ the paths of a trie and a shorter prefix is a shift. Prefixes are shortened from
 chance that two sets at the threshold meet in some tree reaches the target recall; sets smaller than
 ``small`` shingles, whose bins repeat, get one level less.
 
-Nodes with the same prefix form a bucket. Buckets are never expanded into pairs. Every member is verified
-against the bucket's smallest node; verified links make classes. What is left are members of one bucket in
-different classes, and only these are paired and verified. Links inside a class are counted between blocks
-of at most ``BLOCK`` members, whose sets meet in a matrix product; no pair leaves the block. Verification
-compares whole sets: Jaccard = common / all, in integers.
+Nodes with the same prefix form a bucket. Large buckets are never expanded into pairs. Every member is
+verified against the bucket's smallest node; verified links make classes. In buckets that hold several
+classes, members are verified against another node, drawn at random, in each of ``rounds`` further rounds.
+Members that are still in different classes are verified with one another: in pairs in buckets of up to
+``FEW`` members, else between blocks of about ``BLOCK`` members, whose sets meet in a matrix product; only
+verified links leave a block. Links inside a class are counted between blocks alike. Verification compares
+whole sets: Jaccard = common / all, in integers.
 
 Defined results: texts without words (null, empty) have no shingles, no link and a class of their own. A class
 is named by its smallest document id. Copies are linked with one another and have the links of their set.
@@ -35,7 +37,7 @@ from .components import components
 _TABLE = bytes.maketrans(UPPER.encode(), UPPER.lower().encode())
 #: The words of UTF-8 text as bytes, once A-Z are lower case.
 _WORDS = re.compile(rb"[0-9a-z\x80-\xff]+")
-TREES, LEVELS, BLOCK = 32, 8, 256
+TREES, LEVELS, BLOCK, FEW = 32, 8, 256, 16
 _BINS = TREES * LEVELS
 _EMPTY = np.uint64(2**64 - 1)
 _BORROW = np.random.default_rng(20_240_229).integers(0, _BINS, size=(64, _BINS))
@@ -185,13 +187,17 @@ def _close_matrix(sets: list[np.ndarray], num: int, den: int) -> np.ndarray:
     return close
 
 
+def _in_blocks(rows: DataFrame, group: str) -> DataFrame:
+    """rows: node, blocks and the group's column. Each node goes to every pair (i, j) of blocks that its own is part of."""
+    placed = rows.withColumn("block", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
+    other = placed.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    return other.withColumns({"i": F.least("block", "other"), "j": F.greatest("block", "other")}).drop("other", "blocks")
+
+
 def _count_inside(members: DataFrame, sets: DataFrame, num: int, den: int) -> DataFrame:
     """members: node, label, copies. For each node the documents linked with it inside its class."""
     sizes = members.groupBy("label").agg(F.count("*").alias("m")).filter("m > 1").withColumn("blocks", F.ceil(F.col("m") / BLOCK).cast("int"))
-    placed = members.join(sizes, "label").withColumn("block", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
-    others = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))
-    dealt = placed.withColumn("other", others).select("label", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), "block", "node", "copies")
-    full = dealt.join(sets, "node")
+    full = _in_blocks(members.join(sizes, "label"), "label").join(sets, "node")
 
     def run(key, table):
         _, i, j = (k.as_py() for k in key)
@@ -208,7 +214,7 @@ def _count_inside(members: DataFrame, sets: DataFrame, num: int, den: int) -> Da
 class Join:
     """The classes of a table; ``count_links`` adds the number of links of every document."""
 
-    def __init__(self, docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", n: int = 5, threshold: tuple[int, int] = (4, 5), target: float = 0.99999, small: int = 64, broadcast_ids: int = 500_000):
+    def __init__(self, docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", n: int = 5, threshold: tuple[int, int] = (4, 5), target: float = 0.99999, small: int = 64, rounds: int = 2, broadcast_ids: int = 500_000):
         num, den = self.threshold = threshold
         self.rows = materialise(_features(docs, id_col, text_col, n), "features")
         depth = prefix_depth(num / den, target)
@@ -223,27 +229,66 @@ class Join:
         shared = members.groupBy("bucket").agg(F.min("node").alias("leader"), F.max("node").alias("last")).filter("leader < last").drop("last")
         self.members = materialise(members.join(shared, "bucket"), "members")
 
-        stars = self.members.filter("node <> leader").select(F.col("node").alias("a"), F.col("leader").alias("b")).distinct()
         met = self.members.select("node").distinct()
         self.sets = _sets(docs, self.nodes.select("id", "node").join(met, "node", "left_semi"), id_col, text_col, n, broadcast_ids)
-        links = materialise(_verify(stars, self.sets, num, den), "stars")
-        self.labels = components(links)
-
-        # members of one bucket in different classes
-        own = self.members.select("bucket", "node").join(self.labels, "node", "left").select("bucket", "node", F.coalesce("label", "node").alias("label"))
-        mixed = own.groupBy("bucket").agg(F.min("label").alias("x"), F.max("label").alias("y")).filter("x < y").select("bucket")
-        own = materialise(own.join(mixed, "bucket", "left_semi"), "mixed")
-        right = own.select("bucket", F.col("node").alias("b"), F.col("label").alias("label_b"))
-        left = own.select("bucket", F.col("node").alias("a"), F.col("label").alias("label_a"))
-        pairs = left.join(right, "bucket").filter("label_a < label_b").select("a", "b", "label_a", "label_b").distinct()
-        pairs = pairs.join(stars.select(F.least("a", "b").alias("p"), F.greatest("a", "b").alias("q")), (F.least("a", "b") == F.col("p")) & (F.greatest("a", "b") == F.col("q")), "left_anti")  # refused already
-        self.across = materialise(_verify(pairs.select("a", "b"), self.sets, num, den), "across")
+        tried = self.members.filter("node <> leader").select(F.least("node", "leader").alias("a"), F.greatest("node", "leader").alias("b")).distinct()
+        tried = materialise(tried, "tried")
+        self.labels = components(_verify(tried, self.sets, num, den))
+        for turn in range(1, rounds + 1):
+            mixed = self._mixed()
+            drawn = F.xxhash64("node", "bucket", F.lit(turn))
+            leader = mixed.groupBy("bucket").agg(F.min(F.struct(drawn.alias("h"), "node", "label")).alias("to"))
+            stars = mixed.join(leader, "bucket").filter("label <> to.label").select(F.least("node", "to.node").alias("a"), F.greatest("node", "to.node").alias("b")).distinct()
+            stars = materialise(stars.join(tried, ["a", "b"], "left_anti"), "stars")
+            tried = tried.unionByName(stars)
+            self._merge(_verify(stars, self.sets, num, den))
+        self.across = materialise(self._across(tried), "across")
         self.merged = None
         if self.across.limit(1).count():
-            named = self.across
-            for side in "ab":
-                named = named.join(self.labels.select(F.col("node").alias(side), F.col("label").alias(f"l{side}")), side, "left").withColumn(f"l{side}", F.coalesce(f"l{side}", side))
-            self.merged = components(named.select(F.col("la").alias("a"), F.col("lb").alias("b")))
+            self.merged = components(self._named(self.across))
+
+    def _mixed(self) -> DataFrame:
+        """bucket, node, label of the buckets that hold members of more than one class."""
+        own = self.members.select("bucket", "node").join(self.labels, "node", "left").select("bucket", "node", F.coalesce("label", "node").alias("label"))
+        several = own.groupBy("bucket").agg(F.min("label").alias("x"), F.max("label").alias("y"), F.count("*").alias("held")).filter("x < y").select("bucket", "held")
+        return materialise(own.join(several, "bucket"), "mixed")
+
+    def _named(self, links: DataFrame) -> DataFrame:
+        """Links of nodes as links (a, b) of their classes."""
+        for side in "ab":
+            links = links.join(self.labels.select(F.col("node").alias(side), F.col("label").alias(f"l{side}")), side, "left").withColumn(f"l{side}", F.coalesce(f"l{side}", side))
+        return links.select(F.col("la").alias("a"), F.col("lb").alias("b"))
+
+    def _merge(self, links: DataFrame) -> None:
+        links = materialise(links, "verified")
+        if not links.limit(1).count():
+            return
+        into = components(self._named(links)).select(F.col("node").alias("label"), F.col("label").alias("into"))
+        fresh = links.select(F.col("a").alias("node")).union(links.select(F.col("b").alias("node"))).distinct().join(self.labels, "node", "left_anti")
+        known = self.labels.union(fresh.select("node", F.col("node").alias("label")))
+        self.labels = materialise(known.join(into, "label", "left").select("node", F.coalesce("into", "label").alias("label")), "labels")
+
+    def _across(self, tried: DataFrame) -> DataFrame:
+        """The links (a, b) between classes that share a bucket: small buckets in pairs, large ones in blocks."""
+        num, den = self.threshold
+        mixed = self._mixed()
+        few = mixed.filter(F.col("held") <= FEW)
+        left, right = few.select("bucket", F.col("node").alias("a"), F.col("label").alias("x")), few.select("bucket", F.col("node").alias("b"), F.col("label").alias("y"))
+        pairs = left.join(right, "bucket").filter("a < b and x <> y").select("a", "b").distinct().join(tried, ["a", "b"], "left_anti")
+        many = mixed.filter(F.col("held") > FEW).withColumn("blocks", F.ceil(F.col("held") / BLOCK).cast("int"))
+        dealt = _in_blocks(many, "bucket").join(self.sets, "node")
+
+        def run(key, table):
+            sets = [np.frombuffer(x.as_py(), np.uint64) for x in table.column("set")]
+            close = np.triu(_close_matrix(sets, num, den))
+            label = np.array(table.column("label").to_pylist(), dtype=object)
+            i, j = np.nonzero(close & (label[:, None] != label[None, :]))
+            node = table.column("node")
+            one, two = [node[int(k)].as_py() for k in i], [node[int(k)].as_py() for k in j]
+            return pa.table({"a": pa.array(list(map(min, one, two)), pa.binary()), "b": pa.array(list(map(max, one, two)), pa.binary())})
+
+        found = dealt.groupBy("bucket", "i", "j").applyInArrow(run, "a binary, b binary")
+        return _verify(pairs, self.sets, num, den).union(found).distinct()
 
     def classes(self) -> DataFrame:
         """node, label, id, copies of every set."""
