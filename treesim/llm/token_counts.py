@@ -268,7 +268,20 @@ def count_tokens(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
 
 
 def truncate(docs: DataFrame, budget: int, id_col: str = "doc_id", text_col: str = "text", vocabulary: str | None = None) -> DataFrame:
-    """id, text cut to the longest prefix of at most ``budget`` tokens, and its n_tokens; one table look-up a text."""
-    counted = count_tokens(docs, id_col, text_col, budget, vocabulary, with_prefixes=True)
-    kept = counted.select(F.col(id_col).alias("_id"), "chars_in_budget", F.get("prefix_counts", F.col("chars_in_budget").cast("int")).cast("long").alias("n_tokens"))
-    return docs.join(kept.dropDuplicates(["_id"]), docs[id_col].eqNullSafe(F.col("_id"))).select(id_col, F.substring(F.coalesce(F.col(text_col), F.lit("")), F.lit(1), F.col("chars_in_budget").cast("int")).alias(text_col), "n_tokens")
+    """One row per document: id, text cut to the longest prefix of at most ``budget`` tokens, n_tokens of that prefix."""
+    shared = docs.sparkSession.sparkContext.broadcast(Merges.load(vocabulary or default_vocabulary()))
+
+    def run(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        merges = shared.value
+        for batch in it:
+            texts = [t or "" for t in batch.column(1).to_pylist()]
+            for a, b in slices(texts, 1_000_000):
+                cut, sizes = [], []
+                for t, counts in zip(texts[a:b], merges.count(texts[a:b]), strict=True):
+                    at = int(np.nonzero(counts <= budget)[0][-1])
+                    cut.append(t[:at])
+                    sizes.append(int(counts[at]))
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), pa.array(cut, pa.string()), pa.array(sizes, pa.int64())], names=[id_col, text_col, "n_tokens"])
+
+    kind = docs.schema[id_col].dataType.simpleString()
+    return docs.select(F.col(id_col), F.col(text_col)).mapInArrow(run, f"`{id_col}` {kind}, `{text_col}` string, n_tokens bigint")
