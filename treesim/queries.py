@@ -147,11 +147,6 @@ def _profiles(spark: SparkSession, sf_dir: str, q: int = 2, detail: int = 1) ->
     return bounds.profiles(tables.order_trees(spark, sf_dir, detail), q)
 
 
-def _counted(pairs: DataFrame, value) -> DataFrame:
-    d = pairs.select(F.col("q.tree_id").alias("query_id"), value.cast("long").alias("value"))
-    return d.groupBy("query_id", "value").agg(F.count("*").alias("pairs"))
-
-
 def overlap_sql(detail: int, q: int, key: str = "b") -> str:
     """CTE d: query_id, tree_id, dist (bag distance of what ``key`` says) of every query with every tree."""
     return f"""{branches_sql(detail, q)},
@@ -162,27 +157,9 @@ d AS (SELECT a.tree_id AS query_id, b.tree_id, a.n + b.n - 2 * coalesce(common,
 
 
 def _distances(q: int) -> None:
-    @_query(f"WITH {overlap_sql(1, q)} SELECT query_id, CAST(dist AS BIGINT) AS value, count(*) AS pairs FROM d GROUP BY ALL", f"branch_distance_q{q}")
-    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        t = _profiles(spark, sf_dir, q)
-        return _counted(bounds.pairs(asked(t), t), bounds.branch_distance())
-
     c = br.factor(q)
-
-    @_query(f"WITH {overlap_sql(1, q)} SELECT query_id, CAST(ceil(dist / {c}.0) AS BIGINT) AS value, count(*) AS pairs FROM d GROUP BY ALL", f"branch_bound_q{q}")
-    def bound(spark: SparkSession, sf_dir: str) -> DataFrame:
-        t = _profiles(spark, sf_dir, q)
-        return _counted(bounds.pairs(asked(t), t), bounds.branch_bound(q))
-
-
-for _q in (1, 2, 3, 4):
-    _distances(_q)
-
-
-@_query(f"WITH {overlap_sql(1, 2, 'b || pre || chr(47) || post')} SELECT query_id, CAST(dist AS BIGINT) AS value, count(*) AS pairs FROM d GROUP BY ALL")
-def positional_distance_range0(spark: SparkSession, sf_dir: str) -> DataFrame:
-    t = _profiles(spark, sf_dir)
-    return _counted(bounds.pairs(asked(t), t), bounds.identical_positions_distance())
+    _query(f"WITH {overlap_sql(1, q)} SELECT query_id, CAST(dist AS BIGINT) AS value, count(*) AS pairs FROM d GROUP BY ALL", f"branch_distance_q{q}")(_by_kind(bounds.branch_distance, q))
+    _query(f"WITH {overlap_sql(1, q)} SELECT query_id, CAST(ceil(dist / {c}.0) AS BIGINT) AS value, count(*) AS pairs FROM d GROUP BY ALL", f"branch_bound_q{q}")(_by_kind(lambda: bounds.branch_bound(q), q))
 
 
 def _rep_pairs(t: DataFrame) -> tuple[DataFrame, DataFrame, DataFrame]:
@@ -201,15 +178,20 @@ def _expanded(values: DataFrame, members: DataFrame) -> DataFrame:
     return queries.join(per, "q").select("query_id", F.col("value").cast("long").alias("value"), "pairs")
 
 
-def _by_kind(value: Callable[[], object]) -> Query:
+def _by_kind(value: Callable[[], object], q: int = 2) -> Query:
+    """Counts by query and value, worked out once for trees of one kind."""
+
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        pairs, _, members = _rep_pairs(_profiles(spark, sf_dir))
+        pairs, _, members = _rep_pairs(_profiles(spark, sf_dir, q))
         rows = pairs.withColumn("value", value()).select(F.col("q.tree_id").alias("q"), F.col("t.tree_id").alias("t"), "value")
         return _expanded(rows, members)
 
     return run
 
 
+for _q in (1, 2, 3, 4):
+    _distances(_q)
+_query(f"WITH {overlap_sql(1, 2, 'b || pre || chr(47) || post')} SELECT query_id, CAST(dist AS BIGINT) AS value, count(*) AS pairs FROM d GROUP BY ALL", "positional_distance_range0")(_by_kind(bounds.identical_positions_distance))
 _query(f"WITH {overlap_sql(1, 2)} SELECT query_id, CAST(dist AS BIGINT) AS value, count(*) AS pairs FROM d GROUP BY ALL", "positional_distance_unlimited")(_by_kind(lambda: bounds.positional_distance(1 << 30)))
 for _mode in ("pre", "post", "relaxed", "exact"):
     _query(None, f"positional_distance_range1_{_mode}")(_by_kind(lambda mode=_mode: bounds.positional_distance(1, mode)))
