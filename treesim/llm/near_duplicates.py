@@ -45,7 +45,7 @@ _BORROW = np.random.default_rng(20_240_229).integers(0, _BINS, size=(64, _BINS))
 
 class WordHashes(dict):
     def __missing__(self, word: bytes) -> int:
-        if len(self) > 400_000:
+        if len(self) > 120_000:
             self.clear()
         h = self[word] = xxhash.xxh3_64_intdigest(word)
         return h
@@ -310,6 +310,7 @@ class Join:
             other = self.nodes.select(F.col("node").alias("other"), F.col("copies").alias("links"))
             counted = counted.union(both.join(other, "other").select("node", "links")).groupBy("node").agg(F.sum("links").alias("links"))
             out = out.join(counted, "node", "left").withColumn("n_links", F.coalesce("links", F.lit(0).cast("long")) + F.col("copies") - 1).drop("links")
+        out = materialise(out, "classes")  # as a table, a set with very many copies can be split by the join
         alone = [F.when(F.col("node").isNull(), F.col("id")).otherwise(F.col("class_id")).alias("class_id")]
         alone += [F.coalesce("n_links", F.lit(0).cast("long")).alias("n_links")] if count_links else []
         return self.rows.select("id", "text_hash", "node").join(out, "node", "left").select("id", "text_hash", *alone)

@@ -33,7 +33,7 @@ MARK = "▁"
 UNKNOWN_PENALTY = 10.0
 _CHUNK = re.compile(f"\n|{MARK}*[^{MARK}\n]+|{MARK}+")
 SLICE_CHARS = 2_000_000
-REMEMBERED = 250_000
+REMEMBERED = 150_000
 
 
 class Pieces:

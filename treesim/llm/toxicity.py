@@ -142,7 +142,7 @@ class Model:
         counts = self.counts(ws)
         key = tuple(sorted(counts.items()))
         if key not in self.cache:
-            if len(self.cache) > 100_000:
+            if len(self.cache) > 20_000:
                 self.cache.clear()
             vector = self.vector(counts)
             near = self.index.nearest(vector, self.k)
