@@ -5,7 +5,7 @@ from pyspark.sql import functions as F
 
 from treesim import sqlapi, workloads
 from treesim.functions import branches, encode, histograms
-from treesim.operators import apps, bounds, index, join, metrics, search, strings
+from treesim.operators import apps, bounds, index, join, metrics, relational, search, strings
 from treesim.operators.components import components
 from treesim.plans import cascade
 from treesim.sources import markup, tables
@@ -175,6 +175,29 @@ def test_sql_functions(spark):
     assert got == rows(branches.branches(t).select("tree_id", "pre", F.col("branch")[0], F.col("branch")[1], F.col("branch")[2]))
 
 
+def test_sql_tables_and_data_source(spark, tmp_path):
+    from treesim.sources import datasource
+
+    sqlapi.register(spark)
+    assert rows(spark.sql("SELECT * FROM parse_brackets('a(b,c(d))')")) == [(1, 0, "a"), (2, 1, "b"), (3, 1, "c"), (4, 2, "d")]
+    assert spark.sql("SELECT count(*) FROM parse_html('<p>x<p>y')").first()[0] == 3
+    assert spark.sql("SELECT branch_distance(array(1L, 2L, 3L), array(2L, 4L)) d, tree_height(array(0, 1, 2)) h").first() == (3, 2)
+    markup.write_brackets(golden(spark), f"{tmp_path}/b")
+    datasource.register(spark)
+    assert rows(spark.read.format("brackets").load(f"{tmp_path}/b")) == rows(golden(spark))
+
+
+def test_relational(spark):
+    a = spark.createDataFrame([(1, i) for i in (1, 5, 9)], "k int, t int")
+    b = spark.createDataFrame([(1, 2, 7), (1, 5, 8), (1, 5, 3), (2, 0, 1)], "k int, t int, v int")
+    assert {tuple(r) for r in relational.as_of_join(a, b, "k", "t", "v", "w").collect()} == {(1, 1, None), (1, 5, 8), (1, 9, 8)}
+    x, y = spark.range(20).toDF("x"), spark.range(20).toDF("y")
+    for width in (0, 1, 3):
+        assert relational.band_join(x, y, "x", "y", width).count() == sum(abs(i - j) <= width for i in range(20) for j in range(20))
+    s = spark.range(100).withColumn("g", F.col("id") % 3)
+    assert relational.stratified(s, F.col("g"), "id", 5).count() == 15
+
+
 def test_builders(spark, small):
     want = {(1, "trees"): 1473, (1, "nodes"): 13473, (2, "nodes"): 19473, (3, "nodes"): 25473}
     for detail in (1, 2, 3):

@@ -27,3 +27,9 @@ def materialise(df: DataFrame, name: str) -> DataFrame:
 def dealt(df: DataFrame, parts: int | None = None) -> DataFrame:
     """Deal rows out evenly, without a key: for rows that cost much and unequally."""
     return df.repartition(parts or int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+
+
+def clear(spark: SparkSession) -> None:
+    """Remove the scratch tables of this engine from the shared folder; results read from them are gone then."""
+    path = spark._jvm.org.apache.hadoop.fs.Path(f"{shared_folder(spark)}/treesim")
+    path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)

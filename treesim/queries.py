@@ -16,7 +16,7 @@ from . import workloads
 from .functions import branches as br
 from .functions import histograms
 from .functions.encode import binary_links_window, number_nodes
-from .operators import apps, bounds, index, join, metrics, search, strings
+from .operators import apps, bounds, index, join, metrics, relational, search, strings
 from .plans import cascade
 from .plans.scratch import materialise
 from .sources import markup, tables
@@ -441,6 +441,67 @@ def follow_up_events(spark: SparkSession, sf_dir: str) -> DataFrame:
     return streams.follow_ups(table(spark, sf_dir, "events"))
 
 
+# Relational operators.
+@_query(f"WITH {LINES}, t AS (SELECT DISTINCT tree_id, 1 + 2 * nl AS n FROM lines), c AS (SELECT n, count(*) AS c FROM t GROUP BY n) SELECT CAST(a.n AS INT) AS n, CAST(sum(b.c) AS BIGINT) AS near FROM c a JOIN c b ON abs(a.n - b.n) <= 3 GROUP BY a.n")
+def size_band_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """For each size the number of trees with at most three nodes more or less."""
+    sizes = tables.order_trees(spark, sf_dir, 1).groupBy("n").agg(F.count("*").alias("c"))
+    return relational.band_join(sizes.select("n"), sizes.toDF("m", "c"), "n", "m", 3).groupBy("n").agg(F.sum("c").alias("near"))
+
+
+@_query("""WITH v AS (SELECT user_id, ts, max(event_id) AS view_id FROM events WHERE event_type = 'view' GROUP BY ALL)
+SELECT p.event_id, v.view_id FROM (SELECT * FROM events WHERE event_type = 'purchase') p ASOF LEFT JOIN v ON p.user_id = v.user_id AND p.ts >= v.ts""")
+def last_view_before_purchase(spark: SparkSession, sf_dir: str) -> DataFrame:
+    e = table(spark, sf_dir, "events").select("user_id", "ts", "event_id", "event_type")
+    views = e.filter("event_type = 'view'").select("user_id", "ts", F.col("event_id").alias("view"))
+    return relational.as_of_join(e.filter("event_type = 'purchase'").drop("event_type"), views, "user_id", "ts", "view", "view_id").select("event_id", "view_id")
+
+
+_BAGS = "WITH x AS (SELECT CAST(floor(l_quantity) AS INT) AS i, count(*) AS c FROM lineitem WHERE l_returnflag = 'A' GROUP BY ALL), y AS (SELECT CAST(floor(l_quantity) AS INT) AS i, count(*) AS c FROM lineitem WHERE l_returnflag = 'R' GROUP BY ALL) SELECT CAST(sum(abs(coalesce(x.c, 0) - coalesce(y.c, 0))) AS BIGINT) AS dist FROM x FULL JOIN y ON x.i = y.i"
+
+
+def _bags(spark: SparkSession, sf_dir: str) -> list[DataFrame]:
+    lines = table(spark, sf_dir, "lineitem")
+    return [lines.filter(F.col("l_returnflag") == f).select(F.floor("l_quantity").cast("int").alias("i")) for f in "AR"]
+
+
+@_query(_BAGS)
+def bag_distance_full_outer(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return relational.bag_distance_outer(*_bags(spark, sf_dir), "i")
+
+
+@_query(_BAGS)
+def bag_distance_except_all(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return relational.bag_distance_sets(*_bags(spark, sf_dir))
+
+
+@_query(f"WITH {LINES}, t AS (SELECT DISTINCT tree_id, 1 + 2 * nl AS n FROM lines) SELECT tree_id, CAST(n AS INT) AS n, CAST(ntile(8) OVER (ORDER BY n, tree_id) AS INT) AS band, round(cume_dist() OVER (ORDER BY n), 6) AS upto FROM t")
+def tree_size_bands(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return relational.size_bands(tables.order_trees(spark, sf_dir, 1), 8)
+
+
+@_query("SELECT event_type, CAST(date_trunc('day', ts) AS DATE) AS day, count(*) AS cnt, grouping(event_type) AS all_types, grouping(CAST(date_trunc('day', ts) AS DATE)) AS all_days FROM events GROUP BY CUBE (event_type, CAST(date_trunc('day', ts) AS DATE))")
+def event_cube(spark: SparkSession, sf_dir: str) -> DataFrame:
+    e = table(spark, sf_dir, "events").withColumn("day", F.to_date("ts"))
+    return e.cube("event_type", "day").agg(F.count("*").alias("cnt"), F.grouping("event_type").cast("long").alias("all_types"), F.grouping("day").cast("long").alias("all_days"))
+
+
+@_query("SELECT l_returnflag, count(*) FILTER (l_linestatus = 'F') AS F, count(*) FILTER (l_linestatus = 'O') AS O FROM lineitem GROUP BY l_returnflag")
+def line_pivot(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return table(spark, sf_dir, "lineitem").groupBy("l_returnflag").pivot("l_linestatus", ["F", "O"]).count().na.fill(0)
+
+
+@_query("SELECT o_orderkey FROM orders WHERE o_orderkey NOT IN (SELECT l_orderkey FROM lineitem)")
+def orders_without_a_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
+    lines = table(spark, sf_dir, "lineitem").select("l_orderkey")
+    return table(spark, sf_dir, "orders").select("o_orderkey").join(lines, F.col("o_orderkey") == F.col("l_orderkey"), "left_anti")
+
+
+@_query()
+def alphabet_estimate(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return relational.alphabet_estimate(index.branch_rows(tables.order_trees(spark, sf_dir, 3), 3), "branch")
+
+
 # Parsed texts and applications.
 @_query()
 def page_range(spark: SparkSession, sf_dir: str) -> DataFrame:

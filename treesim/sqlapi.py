@@ -12,11 +12,13 @@ from pyspark.sql import functions as F
 from .functions import matching, ted
 from .functions.branches import factor
 from .shipping import ship
+from .sources.markup import parse_brackets, parse_html, parse_xml
 
 
 def register(spark: SparkSession, views: dict[str, DataFrame] | None = None) -> None:
     """tree_edit_distance(label, size, depth, label, size, depth), positional_distance(b, pre, post, b, pre, post, range),
-    optimistic_bound(b, pre, post, b, pre, post), tree_branches(label, size, depth)."""
+    optimistic_bound(b, pre, post, b, pre, post), branch_distance(tok, tok), tree_height(depth); and tables
+    tree_branches(label, size, depth), parse_html(text), parse_xml(text), parse_brackets(text)."""
     ship(spark)
 
     def distance(*cols: pa.Array) -> pa.Array:
@@ -43,10 +45,25 @@ def register(spark: SparkSession, views: dict[str, DataFrame] | None = None) ->
                 yield i + 1, x, label[i + 1] if s > 1 else "", sibling
 
     spark.udtf.register("tree_branches", TreeBranches)
+    for name, parse in (("parse_html", parse_html), ("parse_xml", parse_xml), ("parse_brackets", parse_brackets)):
+        spark.udtf.register(name, F.udtf(_parser(parse), returnType="pre int, depth int, label string"))
+    for n in ("branch_distance", "tree_height"):
+        spark.sql(f"DROP TEMPORARY FUNCTION IF EXISTS {n}")
+    spark.sql("CREATE TEMPORARY FUNCTION branch_distance(a ARRAY<BIGINT>, b ARRAY<BIGINT>) RETURNS INT RETURN size(a) + size(b) - 2 * size(array_intersect(a, b))")
+    spark.sql("CREATE TEMPORARY FUNCTION tree_height(depth ARRAY<INT>) RETURNS INT RETURN array_max(depth)")
     for name, df in (views or {}).items():
         df.createOrReplaceTempView(name)
 
 
+def _parser(parse):
+    class Parse:
+        def eval(self, text: str):
+            for i, (label, depth) in enumerate(zip(*parse(text), strict=True)):
+                yield i + 1, depth, label
+
+    return Parse
+
+
 def _six(f):
     def run(a: pa.Array, b: pa.Array, c: pa.Array, d: pa.Array, e: pa.Array, g: pa.Array) -> pa.Array:
         return f(a, b, c, d, e, g)
