@@ -31,8 +31,8 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..operators.components import components
 from .common import UPPER, materialise
-from .components import components
 
 _TABLE = bytes.maketrans(UPPER.encode(), UPPER.lower().encode())
 #: The words of UTF-8 text as bytes, once A-Z are lower case.

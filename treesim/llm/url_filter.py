@@ -22,7 +22,7 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import lower_ascii
+from .common import lower_ascii, materialise
 
 #: Fixed values: (verdict, host, path).
 RULES = [("allow", "org", "/"), ("block", "example.org", "/es/"), ("block", "example.org", "/en/1"), ("allow", "com", "/fr/"), ("block", "com", "/de/")]
@@ -131,17 +131,14 @@ def judge(pages: DataFrame, url_col: str = "url", rules=RULES, max_examples: int
     d = featured(pages.select(*[F.col(f"`{c}`") for c in pages.columns]), url_col, rules)
     keys = F.xxhash64(url_col)
     labelled = d.filter(F.col("_by_rule").isNotNull()).select(*NUMBERS, *STATS, (F.col("_by_rule") == "block").cast("double").alias("y"), keys.alias("k"), F.col(url_col).alias("u"))
-    sample = labelled.orderBy("k", "u").limit(max_examples)
-    tables = []
+    sample = materialise(labelled.orderBy("k", "u").limit(max_examples), "labelled")
+    shares = {}
     for s in STATS:  # at most max_examples rows each, as is the sample
-        smoothed = ((F.sum("y") + SMOOTH / 2) / (F.count("*") + SMOOTH)).alias(f"{s}_share")
-        tables.append((s, sample.groupBy(s).agg(smoothed)))
-    fetched = [(s, {r[0]: r[1] for r in t.collect()}) for s, t in tables]
-    spark = pages.sparkSession
+        smoothed = (F.sum("y") + SMOOTH / 2) / (F.count("*") + SMOOTH)
+        shares[s] = sample.groupBy(F.col(s).alias(f"_{s}")).agg(smoothed.alias(f"{s}_share"))
 
     def joined(x: DataFrame) -> DataFrame:
-        for s, shares in fetched:
-            t = spark.createDataFrame(list(shares.items()) or [("", 0.5)], f"`_{s}` string, `{s}_share` double")
+        for s, t in shares.items():
             x = x.join(F.broadcast(t), F.col(s) == F.col(f"_{s}"), "left").drop(f"_{s}").withColumn(f"{s}_share", F.coalesce(f"{s}_share", F.lit(0.5)))
         return x
 
