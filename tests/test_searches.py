@@ -215,6 +215,17 @@ def test_golden_flat_distances(spark, small):
     assert {r["d"]: r["count"] for r in d.collect()} == {0: 9, 1: 118, 2: 565, 3: 1100, 4: 1189, 5: 837, 6: 690, 7: 380, 8: 62}
 
 
+def test_store(spark, synthetic, tmp_path):
+    from treesim.sources import store
+
+    t = synthetic.select(*encode.TREE.fieldNames())
+    store.write_trees(t, f"{tmp_path}/t", band=4)
+    got = store.read_trees(spark, f"{tmp_path}/t", 12, 15, band=4)
+    assert rows(got) == rows(t.filter("n between 12 and 15"))
+    assert "PartitionFilters: [isnotnull(band" in cascade.plan_text(got)
+    assert metrics.refine_cpu(bounds.pairs(synthetic.limit(3), synthetic)).first()["pairs"] == 3 * 80
+
+
 def test_files(spark, tmp_path):
     t = golden(spark)
     markup.write_brackets(t, f"{tmp_path}/b")

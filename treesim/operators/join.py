@@ -49,7 +49,7 @@ def candidate_ids(trees: DataFrame, tau: int, q: int = 2) -> DataFrame:
 def self_join(trees: DataFrame, tau: int, q: int = 2, expand: bool = True) -> DataFrame:
     """trees: with vectors. a < b and dist of all pairs within tau; without ``expand`` of representatives only."""
     reps, members = representatives(trees)
-    reps = materialise(reps, "reps")
+    reps = materialise(dealt(reps), "reps")
     ids = candidate_ids(reps, tau, q)
     side = lambda name: reps.select(F.col("tree_id").alias("a" if name == "q" else "b"), F.struct(*reps.columns).alias(name))
     both = ids.join(side("q"), "a").join(side("t"), "b").filter(branch_distance() <= factor(q) * tau)

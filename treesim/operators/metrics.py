@@ -98,6 +98,25 @@ def cpu_seconds(queries: DataFrame, trees: DataFrame, bound: str, q: int = 2, mo
     return filter_s, exact_s
 
 
+def refine_cpu(pairs_: DataFrame, limit: int | None = None) -> DataFrame:
+    """pairs, cpu_s: how many exact distances, and the processor time spent inside them on all workers."""
+    import pyarrow as pa
+
+    from ..functions import ted
+
+    def run(it):
+        for batch in it:
+            cols = [batch.column(i).to_pylist() for i in range(6)]
+            start = time.process_time_ns()
+            for a, b, c, d, e, f in zip(*cols, strict=True):
+                ted.edit_distance((a, b, c), (d, e, f), limit)
+            yield pa.RecordBatch.from_pydict({"pairs": [batch.num_rows], "cpu_s": [(time.process_time_ns() - start) / 1e9]})
+
+    shape = [f"{s}.{c}" for s in "qt" for c in ("label", "size", "depth")]
+    d = dealt(pairs_).select(*[F.col(c).alias(c.replace(".", "_")) for c in shape])
+    return d.mapInArrow(run, "pairs bigint, cpu_s double").agg(F.sum("pairs").alias("pairs"), F.sum("cpu_s").alias("cpu_s"))
+
+
 def bound_share(queries: DataFrame, trees: DataFrame, bound: str, q: int = 2) -> float:
     """Time of the bounds as a share of the sequential time."""
     filter_s, exact_s = cpu_seconds(queries, trees, bound, q)

@@ -3,7 +3,7 @@
 A range query is a cascade: size gap in the join condition, bag distance natively, the positional test on
 Arrow batches, and the exact distance, stopped at tau, for what is left, dealt out anew since pairs differ in cost.
 k nearest takes two rounds: the k * ahead trees with the smallest bounds give a radius that the answer can't
-exceed, and every other tree with a bound up to it is verified. No answer is lost, as bounds never exceed distances.
+exceed, and every other tree with a bound up to it is verified, cheaper bounds first. No answer is lost, as bounds never exceed distances.
 """
 
 from __future__ import annotations
@@ -54,8 +54,15 @@ def _joined(ids: DataFrame, queries: DataFrame, trees: DataFrame, limit: bool =
 
 
 def knn_rounds(queries: DataFrame, trees: DataFrame, k: int, bound: str = "optimistic", q: int = 2, mode: str = "relaxed", ahead: int = 2) -> tuple[DataFrame, DataFrame, DataFrame]:
-    """(answers, bounds, verified): answers have query_id, tree_id, dist, rank; ties go to the smaller tree_id."""
-    bounds = materialise(bounds_of(queries, trees, bound, q, mode), "bounds")
+    """(answers, bounds, verified): answers have query_id, tree_id, dist, rank; ties go to the smaller tree_id.
+
+    With the optimistic bound, all pairs get the larger of size gap and bag bound, which stay in the JVM; the
+    optimistic one is worked out only for pairs that these leave within the radius."""
+    if bound == "optimistic":
+        cheap = pairs(queries, trees).select(*_ids(), F.greatest(bound_column("size"), bound_column("branch", q)).alias("bound"))
+    else:
+        cheap = bounds_of(queries, trees, bound, q, mode)
+    bounds = materialise(cheap, "bounds")
     place = W.partitionBy("query_id").orderBy("bound", "tree_id")
     heads = bounds.withColumn("place", F.row_number().over(place)).filter(F.col("place") <= k * ahead).select("query_id", "tree_id")
     first = materialise(verified(_joined(heads, queries, trees)), "first")
@@ -63,7 +70,10 @@ def knn_rounds(queries: DataFrame, trees: DataFrame, k: int, bound: str = "optim
     radius = first.withColumn("rank", F.row_number().over(by_dist)).filter(F.col("rank") == k).select("query_id", F.col("dist").alias("radius"))
     rest = bounds.join(F.broadcast(radius), "query_id").filter(F.col("bound") <= F.col("radius"))
     rest = rest.join(first.select("query_id", "tree_id"), ["query_id", "tree_id"], "left_anti").select("query_id", "tree_id", "radius")
-    second = materialise(verified(_joined(rest, queries, trees), F.col("radius")), "second")
+    near = _joined(rest, queries, trees)
+    if bound == "optimistic":
+        near = near.filter(bound_column(bound, q, mode) <= F.col("radius"))
+    second = materialise(verified(near, F.col("radius")), "second")
     done = first.unionByName(second)
     answers = done.withColumn("rank", F.row_number().over(by_dist)).filter(F.col("rank") <= k)
     return answers, bounds, done

@@ -18,7 +18,7 @@ from .functions import histograms
 from .functions.encode import binary_links_window, number_nodes
 from .operators import apps, bounds, index, join, metrics, relational, search, strings
 from .plans import cascade
-from .plans.scratch import materialise
+from .plans.scratch import dealt, materialise
 from .sources import markup, tables
 from .sources.tables import table
 from .streaming import streams
@@ -165,7 +165,7 @@ def _distances(q: int) -> None:
 def _rep_pairs(t: DataFrame) -> tuple[DataFrame, DataFrame, DataFrame]:
     """Pairs of one query and one tree of each kind, and how many trees of each kind there are."""
     reps, members = join.representatives(t)
-    reps, members = materialise(reps, "reps"), materialise(members, "members")
+    reps, members = materialise(dealt(reps), "reps"), materialise(members, "members")  # small partitions would be put together, but pairs cost much
     some = members.filter(F.col("tree_id") % EVERY == 0).select("rep").distinct()
     return bounds.pairs(reps.join(F.broadcast(some), reps["tree_id"] == some["rep"], "left_semi"), reps), reps, members
 
@@ -505,25 +505,34 @@ def alphabet_estimate(spark: SparkSession, sf_dir: str) -> DataFrame:
 # Parsed texts and applications.
 @_query()
 def page_range(spark: SparkSession, sf_dir: str) -> DataFrame:
-    t = materialise(bounds.profiles(markup.page_trees(spark, sf_dir)), "pages")
+    t = materialise(dealt(bounds.profiles(markup.page_trees(spark, sf_dir))), "pages")
     return search.range_search(asked(t), t, 5)
 
 
 @_query()
 def page_knn(spark: SparkSession, sf_dir: str) -> DataFrame:
-    t = materialise(bounds.profiles(markup.page_trees(spark, sf_dir)), "pages")
+    t = materialise(dealt(bounds.profiles(markup.page_trees(spark, sf_dir))), "pages")
     return search.knn_search(asked(t), t, 5)
 
 
 @_query()
 def conversation_knn(spark: SparkSession, sf_dir: str) -> DataFrame:
-    t = materialise(bounds.profiles(tables.conversation_trees(spark, sf_dir)), "conversations")
+    t = materialise(dealt(bounds.profiles(tables.conversation_trees(spark, sf_dir))), "conversations")
     return search.knn_search(asked(t), t, 5)
 
 
+@_query()
+def document_near_copies(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Groups of documents whose line and word-length trees are within one edit."""
+    reps, members = join.representatives(bounds.profiles(tables.document_trees(spark, sf_dir)))
+    members = materialise(members, "members")
+    groups = apps.cluster(join.self_join(reps, 1, expand=False)).toDF("rep", "cluster")
+    return members.join(groups, "rep", "left").select("tree_id", F.coalesce("cluster", "rep").alias("cluster"))
+
+
 @_query()
 def page_clusters(spark: SparkSession, sf_dir: str) -> DataFrame:
-    t = materialise(bounds.profiles(markup.page_trees(spark, sf_dir)), "pages")
+    t = materialise(dealt(bounds.profiles(markup.page_trees(spark, sf_dir))), "pages")
     reps, members = join.representatives(t)
     groups = apps.cluster(join.self_join(reps, 2, expand=False)).toDF("rep", "cluster")
     return members.join(groups, "rep", "left").select("tree_id", F.coalesce("cluster", "rep").alias("cluster"))
@@ -532,7 +541,7 @@ def page_clusters(spark: SparkSession, sf_dir: str) -> DataFrame:
 @_query()
 def knn_classify_pages(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The language in the address of a page, from the nearest trees."""
-    t = materialise(bounds.profiles(markup.page_trees(spark, sf_dir)), "pages")
+    t = materialise(dealt(bounds.profiles(markup.page_trees(spark, sf_dir))), "pages")
     y = table(spark, sf_dir, "pages").select(F.col("page_id").alias("tree_id"), F.regexp_extract("url", "://[^/]*/([a-z]+)/", 1).alias("y"))
     return apps.knn_classify(t.filter(F.col("tree_id") % EVERY != 0), y, asked(t), 5)
 

@@ -10,6 +10,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.encode import grown
+from ..plans.scratch import dealt
 
 LINE_ORDER = ("l_linenumber", "l_partkey", "l_suppkey", "l_extendedprice", "l_quantity", "l_shipdate", "l_returnflag", "l_linestatus")
 
@@ -105,5 +106,5 @@ def json_trees(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def sample(df: DataFrame, count: int, seed: int = 7, key: str = "tree_id") -> DataFrame:
-    """A fixed sample: the smallest hashes."""
-    return df.orderBy(F.xxhash64(F.col(key), F.lit(seed)), key).limit(count)
+    """A fixed sample: the smallest hashes, dealt out again as a limit leaves one partition."""
+    return dealt(df.orderBy(F.xxhash64(F.col(key), F.lit(seed)), key).limit(count))

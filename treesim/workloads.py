@@ -2,8 +2,8 @@
 
 Parameters are in SWEEPS and the keyword arguments; a small run differs from a full one (2000 trees, 100
 queries) in its counts only. Every run gives a row per dataset, method and query:
-workload, dataset, method, k_or_tau, query_id, accessed, result, and wall seconds of filter, refinement and
-sequential search for the whole query set.
+workload, dataset, method, k_or_tau, query_id, accessed (by a search one after the other in the order of bounds),
+result, and wall seconds of filter, refinement (for k-NN both together) and sequential search for all queries.
 """
 
 from __future__ import annotations
@@ -16,9 +16,9 @@ from pyspark.sql import functions as F
 
 from .functions.histograms import fold_budget
 from .operators import search
-from .operators.bounds import profiles
+from .operators.bounds import pairs, profiles
 from .operators.metrics import distance_distribution, mean_distance, timed
-from .plans.scratch import materialise
+from .plans.scratch import dealt, materialise
 from .sources.markup import page_trees
 from .sources.synthetic import Shape, synthetic_trees
 from .sources.tables import order_trees, sample
@@ -45,14 +45,14 @@ def run(workload: str, spark: SparkSession, sf_dir: str, n_trees: int = 2000, n_
     kind = SWEEPS[workload][0] if workload in SWEEPS else {"W7": "knn", "W8": "range"}[workload]
     frames: list[DataFrame] = []
     for name, build in _datasets(spark, sf_dir, workload, n_trees, seed).items():
-        trees = materialise(build(), f"{workload}-{name}")
+        trees = materialise(dealt(build()), f"{workload}-{name}")
         size = trees.count()
         plain = materialise(profiles(trees), "profiles")
         queries = sample(plain, n_queries, seed + 1)
         queries = materialise(queries, "queries")
         seq_s = 0.0
         if sequential:
-            _, seq_s = timed(lambda: search.verified(search.pairs(queries, plain)).agg(F.sum("dist")).first())
+            _, seq_s = timed(lambda: search.verified(pairs(queries, plain)).agg(F.sum("dist")).first())
         if workload in SWEEPS:
             params = [max(1, math.ceil(0.0025 * size))] if kind == "knn" else [max(1, round(mean_distance(plain, sample(queries, 10, seed)) / 5))]
         else:
@@ -79,10 +79,9 @@ def _measure(kind: str, queries: DataFrame, trees: DataFrame, p: int, bound: tup
         result, refine_s = timed(lambda: materialise(search.verified(found, p).filter(F.col("dist") <= p), "result"))
         accessed = found.groupBy(F.col("q.tree_id").alias("query_id")).agg(F.count("*").alias("accessed"))
     else:
-        bounds, filter_s = timed(lambda: materialise(search.bounds_of(queries, trees, bound[1]), "bounds"))
-        (result, _, _), refine_s = timed(lambda: search.knn_rounds(queries, trees, p, bound[1]))
-        result = materialise(result, "result")
-        accessed = search.knn_accessed(bounds, result)
+        filter_s = 0.0  # both rounds are timed as one
+        result, refine_s = timed(lambda: materialise(search.knn_search(queries, trees, p, bound[1]), "result"))
+        accessed = search.knn_accessed(search.bounds_of(queries, trees, bound[1]), result)
     counted = result.groupBy("query_id").agg(F.count("*").alias("result"))
     zero = F.lit(0).cast("long")
     out = every.join(accessed, "query_id", "left").join(counted, "query_id", "left").select("query_id", F.coalesce("accessed", zero).alias("accessed"), F.coalesce("result", zero).alias("result"))
