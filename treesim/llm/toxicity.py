@@ -1,12 +1,13 @@
 """Toxicity by the nearest labelled examples: exact TF-IDF cosine over a block-max inverted index.
 
 Terms are words and their first four to six letters that occur in toxic examples significantly more often
-than in others (copies of an example, by a sketch, count once; chi-square against a limit that grows with the number of terms tried), and at least
+than in others (copies of a toxic example, by a sketch, count once; a likelihood ratio against a limit that grows
+with the number of terms tried), and at least
 ``min_share`` of whose examples are toxic. Term weights are
 (1 + ln tf) * ln(1 + N / df) with N and df counted over all documents; vectors have length one. Labelled examples with
 a term are indexed: postings per term in blocks of examples, with the largest weight of each block. A query
 takes blocks by their upper bound and stops when no block left can change the k nearest, so the k are exact.
-Neighbours vote with weight 1 / (1 + ``sharpness`` * (1 - cosine)); votes are calibrated by isotonic
+Neighbours vote with weight 1 / (1 + ``sharpness`` * (1 - cosine)), drawn towards clean if they are few; votes are calibrated by isotonic
 regression on the examples' own leave-one-out votes. A text with no term has no neighbour; its score is the
 share of toxic ones among examples that have no term either.
 
@@ -33,6 +34,8 @@ from .common import materialise, words
 
 HEADS = (4, 5, 6)
 BLOCK = 64
+#: Neighbours that a vote is drawn towards clean by: few neighbours say little.
+FEW = 3
 
 
 def _terms_of(word: Column) -> Column:
@@ -136,7 +139,10 @@ class Model:
 
     def vote(self, near: list[tuple[float, int]]) -> float | None:
         weights = [1 / (1 + self.sharpness * (1 - c)) for c, _ in near]
-        return sum(w * self.labels[e] for w, (_, e) in zip(weights, near, strict=True)) / sum(weights) if near else None
+        if not near:
+            return None
+        vote = sum(w * self.labels[e] for w, (_, e) in zip(weights, near, strict=True)) / sum(weights)
+        return vote * len(near) / (len(near) + FEW)
 
     def score(self, ws: list[str]) -> tuple[float, int, list[int], list[float], list[str]]:
         counts = self.counts(ws)
@@ -165,19 +171,19 @@ def fit(docs: DataFrame, labels: DataFrame, k: int = 15, sharpness: float = 9.0,
     picked = F.broadcast(spark.createDataFrame(chosen.toPandas(), chosen.schema))  # at most max_examples rows
     rows = docs.join(picked, docs[id_col] == F.col("_id")).select("_id", F.col("y").cast("int").alias("y"), words(F.col(text_col)).alias("w"))
     rows = materialise(rows.withColumn("sketch", _sketch("w")), "examples")
-    first = rows.groupBy("sketch").agg(F.min("_id").alias("_id")).select("_id")  # copies of one text count once
-    rows = rows.join(first, "_id", "left_semi")
+    first = rows.filter("y = 1").groupBy("sketch").agg(F.min("_id").alias("_id")).select("_id")  # copies of a toxic text count once
+    rows = rows.filter("y = 1").join(F.broadcast(first), "_id", "left_semi").unionByName(rows.filter("y = 0"))
     totals = rows.agg(F.count("*").alias("n"), F.coalesce(F.sum("y"), F.lit(0)).alias("toxic")).first()
     n, toxic = totals["n"], totals["toxic"]
     idf: dict[str, float] = {}
     if 0 < toxic < n:
         distinct = F.array_distinct(F.flatten(F.transform(F.array_distinct("w"), _terms_of)))
-        counts = rows.select("y", F.explode(distinct).alias("term")).groupBy("term").agg(F.sum("y").alias("t"), F.count("*").alias("df")).filter("t >= 3")
-        tried = counts.count()
-        a, b = F.col("t"), F.col("df") - F.col("t")
-        c, d = F.lit(toxic) - a, F.lit(n - toxic) - b
-        chi = F.lit(float(n)) * F.pow((a * d - b * c).cast("double"), 2) / ((a + b) * (c + d) * F.lit(float(toxic)) * F.lit(float(n - toxic)))
-        marked = counts.filter((a * d > b * c) & (a >= F.lit(min_share) * F.col("df")) & (chi >= 2 * math.log(max(tried, 2)) + 6)).orderBy(chi.desc(), "term").limit(max_terms)
+        counts = rows.select("y", F.explode(distinct).alias("term")).groupBy("term").agg(F.sum("y").alias("t"), F.count("*").alias("df")).filter("df >= 3")
+        counts = materialise(counts, "terms")
+        t, clean, share = F.col("t"), F.col("df") - F.col("t"), toxic / n
+        gain = t * F.log(t / (F.col("df") * share)) + F.when(clean > 0, clean * F.log(clean / (F.col("df") * (1 - share)))).otherwise(0.0)
+        limit = math.log(20 * max(counts.count(), 1))  # log-likelihood ratio: one term in twenty fits would get in by chance
+        marked = counts.filter((t >= F.lit(min_share) * F.col("df")) & (t > F.lit(share) * F.col("df")) & (gain >= limit)).orderBy(gain.desc(), "term").limit(max_terms)
         terms = [r["term"] for r in marked.select("term").collect()]
         if terms:
             idf = _idf(docs, terms, text_col)
