@@ -256,3 +256,47 @@ def test_workloads(spark, small):
     assert {"positional", "histogram", "result_pct"} <= set(fig.columns)
     assert workloads.summary(out).filter("method is null and dataset is null and workload is null").count() == 1
     assert workloads.run("W8", spark, small, 20, 2, ("branch",), sequential=False).count() == 2 * 2 * len(workloads.TAUS)
+
+
+def test_workloads_are_registered_whole(spark, monkeypatch):
+    import inspect
+
+    from treesim import queries
+
+    asked, shape = {}, inspect.signature(workloads.run)
+
+    def noted(*args, **kw):
+        bound = shape.bind(*args, **kw)
+        bound.apply_defaults()
+        asked[args[0]] = (bound.arguments["n_trees"], bound.arguments["n_queries"], bound.arguments["sequential"])
+
+    monkeypatch.setattr(workloads, "run", noted)
+    monkeypatch.setattr(workloads, "figure", lambda rows: rows)
+    for n in range(1, 10):
+        queries.queries()[f"workload_w{n}"](spark, "")
+    assert asked == {f"W{n}": (2000 if n < 7 else None, 100, True) for n in range(1, 10)}
+
+
+def test_workloads_over_whole_tables(spark, small, monkeypatch):
+    monkeypatch.setattr(workloads, "KS", (5,))
+    monkeypatch.setattr(workloads, "TAUS", (2,))
+    monkeypatch.setattr(workloads, "_datasets", lambda *_: {"orders": lambda: tables.order_trees(spark, small, 1)})
+    trees = tables.order_trees(spark, small, 1)
+    t = bounds.profiles(trees).cache()
+    p = bounds.pairs(t.filter("tree_id % 50 = 0"), t).select(F.col("q.tree_id").alias("query_id"), bounds.branch_bound().alias("bound"), bounds.size_bound().alias("gap"), bounds.edit_distance().alias("dist")).cache()
+    got = {}
+    for w in ("W7", "W8"):
+        out = workloads.run(w, spark, small, None, methods=("branch",), sequential=False).collect()
+        assert {r.trees for r in out} == {trees.count()}
+        got |= {(w, r.k_or_tau, r.query_id): (r.accessed, r.result) for r in out}
+    want = {}
+    for query, pairs in {r.query_id: r.x for r in p.groupBy("query_id").agg(F.collect_list(F.struct("bound", "gap", "dist")).alias("x")).collect()}.items():
+        for k in workloads.KS:
+            kth = sorted(x.dist for x in pairs)[k - 1]
+            want["W7", k, query] = (sum(x.bound <= kth for x in pairs), k)
+        for tau in workloads.TAUS:
+            want["W8", tau, query] = (sum(x.bound <= tau and x.gap <= tau for x in pairs), sum(x.dist <= tau for x in pairs))
+    assert got == want
+    share = {r.distance: r.share for r in workloads.run("W9", spark, small, None).filter("measure = 'edit'").collect()}
+    every = p.count()
+    assert share == {d: pytest.approx(p.filter(F.col("dist") <= d).count() / every) for d in share}

@@ -20,6 +20,11 @@ def profiles(trees: DataFrame, q: int = 2, bins: tuple[int, int, int] | None = N
     return histograms.with_histograms(vectors(trees, q), bins)
 
 
+def counted_profiles(trees: DataFrame, q: int = 2, bins: tuple[int, int, int] | None = None) -> DataFrame:
+    """Profiles that keep the column ``copies``: how many trees a row stands for."""
+    return profiles(trees, q, bins).join(trees.select("tree_id", "copies"), "tree_id")
+
+
 def pairs(queries: DataFrame, trees: DataFrame, tau: int | None = None, most_queries: int = 10_000) -> DataFrame:
     """Every query with every tree, or those whose sizes differ by at most tau. The query set is broadcast, and so bounded."""
     if queries.limit(most_queries + 1).count() > most_queries:

@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
 from ..plans.scratch import dealt
-from .bounds import bound_column, branch_bound, edit_distance, pairs, profiles
+from .bounds import bound_column, branch_bound, counted_profiles, edit_distance, pairs, profiles
 
 
 def accessed_pct(candidates: DataFrame, queries: DataFrame, size: int) -> DataFrame:
@@ -50,14 +50,17 @@ def mean_distance(trees: DataFrame, sample: DataFrame) -> float:
 def distance_distribution(queries: DataFrame, trees: DataFrame, levels: tuple[int, ...] = (2, 3, 4)) -> DataFrame:
     """measure, distance, share: cumulative share of pairs by exact distance and by each bound.
 
-    queries, trees: plain TREE rows."""
+    queries, trees: plain TREE rows. If both have a column ``copies``, a pair counts as often as their product says."""
+    counted = "copies" in queries.columns and "copies" in trees.columns
+    profiled = counted_profiles if counted else profiles
+    times = (F.col("q.copies") * F.col("t.copies") if counted else F.lit(1)).cast("long").alias("times")
     frames = []
     for q in levels:
-        p = pairs(profiles(queries, q), profiles(trees, q))
-        frames.append(p.select(F.lit(f"branch_q{q}").alias("measure"), branch_bound(q).alias("distance")))
-    p = pairs(profiles(queries), profiles(trees))
-    frames.append(p.select(F.lit("histogram").alias("measure"), bound_column("histogram").alias("distance")))
-    frames.append(dealt(p).select(F.lit("edit").alias("measure"), edit_distance().alias("distance")))
+        p = pairs(profiled(queries, q), profiled(trees, q))
+        frames.append(p.select(F.lit(f"branch_q{q}").alias("measure"), branch_bound(q).alias("distance"), times))
+    p = pairs(profiled(queries), profiled(trees))
+    frames.append(p.select(F.lit("histogram").alias("measure"), bound_column("histogram").alias("distance"), times))
+    frames.append(dealt(p).select(F.lit("edit").alias("measure"), edit_distance().alias("distance"), times))
     union = frames[0]
     for f in frames[1:]:
         union = union.unionByName(f)
@@ -65,8 +68,8 @@ def distance_distribution(queries: DataFrame, trees: DataFrame, levels: tuple[in
 
 
 def cumulative(rows: DataFrame) -> DataFrame:
-    """measure, distance -> the share of rows up to each distance."""
-    counted = rows.groupBy("measure", "distance").agg(F.count("*").alias("n"))
+    """measure, distance, times -> the share of rows up to each distance."""
+    counted = rows.groupBy("measure", "distance").agg(F.sum("times").alias("n"))
     upto = W.partitionBy("measure").orderBy("distance").rowsBetween(W.unboundedPreceding, 0)
     return counted.select("measure", "distance", (F.sum("n").over(upto) / F.sum("n").over(W.partitionBy("measure"))).alias("share"))
 

@@ -23,7 +23,7 @@ from .sources import markup, tables
 from .sources.tables import table
 from .streaming import streams
 
-EVERY = 50
+EVERY = workloads.EVERY
 Query = Callable[[SparkSession, str], DataFrame]
 _QUERIES: dict[str, Query] = {}
 _SQL: dict[str, str] = {}
@@ -549,7 +549,8 @@ def knn_classify_pages(spark: SparkSession, sf_dir: str) -> DataFrame:
 def _workload(name: str) -> None:
     @_query(None, f"workload_{name.lower()}")
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        rows = workloads.run(name, spark, sf_dir, n_trees=200, n_queries=10, sequential=False)
+        """W1 to W6 in their full size; W7 to W9 over the whole tables."""
+        rows = workloads.run(name, spark, sf_dir) if name in workloads.SWEEPS else workloads.run(name, spark, sf_dir, n_trees=None)
         return rows if name == "W9" else workloads.figure(rows)
 
 

@@ -1,7 +1,9 @@
 """The experiments: sweeps over fanout, size and labels, and runs over order and page trees.
 
 Parameters are in SWEEPS and the keyword arguments; a small run differs from a full one (2000 trees, 100
-queries) in its counts only. Every run gives a row per dataset, method and query:
+queries) in its counts only. Without ``n_trees``, W7 to W9 take all trees of their tables and the queries whose id
+is divisible by EVERY; equal trees are then worked on once and counted as often as they occur, by ``copies``.
+Every run gives a row per dataset, method and query:
 workload, dataset, method, k_or_tau, query_id, accessed (by a search one after the other in the order of bounds),
 result, and wall seconds of filter, refinement (for k-NN both together) and sequential search for all queries.
 """
@@ -13,10 +15,12 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import Window as W
 
 from .functions.histograms import fold_budget
 from .operators import search
-from .operators.bounds import pairs, profiles
+from .operators.join import representatives
+from .operators.bounds import counted_profiles, pairs
 from .operators.metrics import distance_distribution, mean_distance, timed
 from .plans.scratch import dealt, materialise
 from .sources.markup import page_trees
@@ -27,19 +31,35 @@ FANOUT = {f"fanout{f}": Shape(fanout=f) for f in (2, 4, 6, 8)}
 SIZE = {f"size{s}": Shape(size=s) for s in (25, 50, 75, 125)}
 LABELS = {f"labels{n}": Shape(labels=n) for n in (8, 16, 32, 64)}
 SWEEPS: dict[str, tuple[str, dict[str, Shape]]] = {"W1": ("range", FANOUT), "W2": ("knn", FANOUT), "W3": ("range", SIZE), "W4": ("knn", SIZE), "W5": ("range", LABELS), "W6": ("knn", LABELS)}
+EVERY = 50
 KS, TAUS = (5, 10, 15, 20), (1, 2, 3, 5, 7, 10)
 SCHEMA = "workload string, dataset string, method string, k_or_tau int, query_id bigint, accessed bigint, result bigint, trees bigint, filter_s double, refine_s double, sequential_s double"
 BOUND = {"positional": ("positional", "optimistic"), "branch": ("branch", "branch"), "histogram": ("histogram", "histogram"), "folded": ("histogram", "histogram"), "size": ("size", "size")}
 
 
-def _datasets(spark: SparkSession, sf_dir: str, workload: str, n_trees: int, seed: int) -> dict[str, Callable[[], DataFrame]]:
+def _datasets(spark: SparkSession, sf_dir: str, workload: str, n_trees: int | None, seed: int) -> dict[str, Callable[[], DataFrame]]:
     if workload in SWEEPS:
+        if n_trees is None:
+            raise ValueError(f"{workload} is on generated trees: their number must be given")
         return {name: (lambda s=s: synthetic_trees(spark, s, n_trees, max(4, n_trees // 200), seed)) for name, s in SWEEPS[workload][1].items()}
-    return {"orders": lambda: sample(order_trees(spark, sf_dir, 1), n_trees, seed), "pages": lambda: sample(page_trees(spark, sf_dir), n_trees, seed)}
+    some = lambda t: t if n_trees is None else sample(t, n_trees, seed)
+    return {"orders": lambda: some(order_trees(spark, sf_dir, 1)), "pages": lambda: some(page_trees(spark, sf_dir))}
 
 
-def run(workload: str, spark: SparkSession, sf_dir: str, n_trees: int = 2000, n_queries: int = 100, methods: tuple[str, ...] = ("positional", "branch", "histogram", "folded"), seed: int = 7, sequential: bool = True) -> DataFrame:
+def _kinds(trees: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """(one tree of each kind with its number of copies, query_id and rep of the stated queries)."""
+    reps, members = representatives(trees)
+    members = materialise(members, "members")
+    copies = members.groupBy(F.col("rep").alias("tree_id")).agg(F.count("*").alias("copies"))
+    return materialise(dealt(reps.join(copies, "tree_id")), "kinds"), members.filter(F.col("tree_id") % EVERY == 0).toDF("query_id", "rep")
+
+
+def run(workload: str, spark: SparkSession, sf_dir: str, n_trees: int | None = 2000, n_queries: int = 100, methods: tuple[str, ...] = ("positional", "branch", "histogram", "folded"), seed: int = 7, sequential: bool = True) -> DataFrame:
     if workload == "W9":
+        if n_trees is None:
+            trees, asked_ids = _kinds(materialise(dealt(order_trees(spark, sf_dir, 1)), "w9"))
+            times = asked_ids.groupBy(F.col("rep").alias("tree_id")).agg(F.count("*").alias("copies"))
+            return distance_distribution(trees.drop("copies").join(times, "tree_id"), trees)
         trees = materialise(sample(order_trees(spark, sf_dir, 1), n_trees, seed), "w9")
         return distance_distribution(sample(trees, n_queries, seed + 1), trees)
     kind = SWEEPS[workload][0] if workload in SWEEPS else {"W7": "knn", "W8": "range"}[workload]
@@ -47,9 +67,15 @@ def run(workload: str, spark: SparkSession, sf_dir: str, n_trees: int = 2000, n_
     for name, build in _datasets(spark, sf_dir, workload, n_trees, seed).items():
         trees = materialise(dealt(build()), f"{workload}-{name}")
         size = trees.count()
-        plain = materialise(profiles(trees), "profiles")
-        queries = sample(plain, n_queries, seed + 1)
-        queries = materialise(queries, "queries")
+        if n_trees is None:
+            trees, asked_ids = _kinds(trees)
+            choose = lambda d, ids=asked_ids: dealt(d.join(ids.select("rep").distinct(), d["tree_id"] == F.col("rep"), "left_semi"))
+        else:
+            trees = trees.withColumn("copies", F.lit(1).cast("long"))
+            choose = lambda d: sample(d, n_queries, seed + 1)
+        plain = materialise(counted_profiles(trees), "profiles")
+        queries = materialise(choose(plain), "queries")
+        every = asked_ids if n_trees is None else queries.select(F.col("tree_id").alias("query_id"), F.col("tree_id").alias("rep"))
         seq_s = 0.0
         if sequential:
             _, seq_s = timed(lambda: search.verified(pairs(queries, plain)).agg(F.sum("dist")).first())
@@ -60,31 +86,39 @@ def run(workload: str, spark: SparkSession, sf_dir: str, n_trees: int = 2000, n_
         for method in methods:
             data, asked = plain, queries
             if method == "folded":
-                stats = plain.agg(F.avg(F.size(F.array_distinct("b"))).alias("b"), F.avg("n").alias("n")).first()
+                stats = plain.agg((F.sum(F.size(F.array_distinct("b")) * F.col("copies")) / F.sum("copies")).alias("b"), (F.sum(F.col("n") * F.col("copies")) / F.sum("copies")).alias("n")).first()
                 bins = fold_budget(stats["b"], stats["n"])
-                data = materialise(profiles(trees, 2, bins), "folded")
-                asked = materialise(sample(data, n_queries, seed + 1), "queries")
+                data = materialise(counted_profiles(trees, 2, bins), "folded")
+                asked = materialise(choose(data), "queries")
+            bounds = materialise(search.bounds_of(asked, data, BOUND[method][1]), "bounds") if kind == "knn" else None
             for p in params:
-                frames.append(_measure(kind, asked, data, p, BOUND[method]).select(F.lit(workload).alias("workload"), F.lit(name).alias("dataset"), F.lit(method).alias("method"), F.lit(p).alias("k_or_tau"), "query_id", "accessed", "result", F.lit(size).cast("long").alias("trees"), "filter_s", "refine_s", F.lit(seq_s).alias("sequential_s")))
+                frames.append(_measure(kind, asked, data, every, bounds, p, BOUND[method]).select(F.lit(workload).alias("workload"), F.lit(name).alias("dataset"), F.lit(method).alias("method"), F.lit(p).alias("k_or_tau"), "query_id", "accessed", "result", F.lit(size).cast("long").alias("trees"), "filter_s", "refine_s", F.lit(seq_s).alias("sequential_s")))
     out = frames[0]
     for f in frames[1:]:
         out = out.unionByName(f)
     return out
 
 
-def _measure(kind: str, queries: DataFrame, trees: DataFrame, p: int, bound: tuple[str, str]) -> DataFrame:
-    every = queries.select(F.col("tree_id").alias("query_id"))
+def _measure(kind: str, queries: DataFrame, trees: DataFrame, every: DataFrame, bounds: DataFrame | None, p: int, bound: tuple[str, str]) -> DataFrame:
+    """every: query_id, rep. Trees and results count by their copies."""
+    copies = trees.select("tree_id", "copies")
     if kind == "range":
         found, filter_s = timed(lambda: materialise(search.range_candidates(queries, trees, p, bound[0]), "candidates"))
         result, refine_s = timed(lambda: materialise(search.verified(found, p).filter(F.col("dist") <= p), "result"))
-        accessed = found.groupBy(F.col("q.tree_id").alias("query_id")).agg(F.count("*").alias("accessed"))
+        accessed = found.groupBy(F.col("q.tree_id").alias("rep")).agg(F.sum("t.copies").alias("accessed"))
+        counted = result.join(copies, "tree_id").groupBy(F.col("query_id").alias("rep")).agg(F.sum("copies").alias("result"))
     else:
         filter_s = 0.0  # both rounds are timed as one
         result, refine_s = timed(lambda: materialise(search.knn_search(queries, trees, p, bound[1]), "result"))
-        accessed = search.knn_accessed(search.bounds_of(queries, trees, bound[1]), result)
-    counted = result.groupBy("query_id").agg(F.count("*").alias("result"))
+        upto = W.partitionBy("query_id").orderBy("dist", "tree_id").rowsBetween(W.unboundedPreceding, 0)
+        met = result.join(copies, "tree_id").withColumn("met", F.sum("copies").over(upto))
+        kth = met.groupBy("query_id").agg(F.coalesce(F.min(F.when(F.col("met") >= p, F.col("dist"))), F.max("dist")).alias("kth"), F.least(F.max("met"), F.lit(p)).cast("long").alias("result"))
+        kth = materialise(kth, "kth")
+        within = bounds.join(F.broadcast(kth), "query_id").filter(F.col("bound") <= F.col("kth")).join(copies, "tree_id")
+        accessed = within.groupBy(F.col("query_id").alias("rep")).agg(F.sum("copies").alias("accessed"))
+        counted = kth.select(F.col("query_id").alias("rep"), "result")
     zero = F.lit(0).cast("long")
-    out = every.join(accessed, "query_id", "left").join(counted, "query_id", "left").select("query_id", F.coalesce("accessed", zero).alias("accessed"), F.coalesce("result", zero).alias("result"))
+    out = every.join(accessed, "rep", "left").join(counted, "rep", "left").select("query_id", F.coalesce("accessed", zero).alias("accessed"), F.coalesce("result", zero).alias("result"))
     return materialise(out, "measured").withColumns({"filter_s": F.lit(filter_s), "refine_s": F.lit(refine_s)})
 
 
