@@ -195,3 +195,13 @@ def test_licenses(spark):
         assert 0 <= got[i].score <= 1 and set(got[i].base_labels) <= set(got[i].labels)
     assert got[len(EDGE)].labels == ["cc-by", "gpl", "lgpl"]
     assert got[len(EDGE) + 2].labels == ["mit"] and got[len(EDGE) + 3].labels == ["apache"]
+
+
+def test_toxic_examples_that_share_a_phrase_all_count(spark):
+    toxic = [f"aa bb aa bb marker{i % 4}x marker{i % 4}x word{i}" for i in range(40)]
+    copies = ["AA bb, aa bb! marker0x marker0x word0"] * 3
+    clean = [f"calm{i} text{i} about{i % 5} gardens" for i in range(40)]
+    texts = toxic + copies + clean
+    labels = spark.createDataFrame([(i, int(i < len(toxic) + len(copies))) for i in range(len(texts))], "doc_id long, toxic int")
+    model = toxicity.fit(docs(spark, texts), labels)
+    assert [i for i, y in zip(model.ids, model.labels, strict=True) if y] == list(range(40))  # each differing text, and copies once

@@ -1,7 +1,7 @@
 """Toxicity by the nearest labelled examples: exact TF-IDF cosine over a block-max inverted index.
 
 Terms are words and their first four to six letters that occur in toxic examples significantly more often
-than in others (copies of a toxic example, by a sketch, count once; a likelihood ratio against a limit that grows
+than in others (toxic examples with the same words in the same order count once; a likelihood ratio against a limit that grows
 with the number of terms tried), and at least
 ``min_share`` of whose examples are toxic. Term weights are
 (1 + ln tf) * ln(1 + N / df) with N and df counted over all documents; vectors have length one. Labelled examples with
@@ -170,8 +170,8 @@ def fit(docs: DataFrame, labels: DataFrame, k: int = 15, sharpness: float = 9.0,
     spark = docs.sparkSession
     picked = F.broadcast(spark.createDataFrame(chosen.toPandas(), chosen.schema))  # at most max_examples rows
     rows = docs.join(picked, docs[id_col] == F.col("_id")).select("_id", F.col("y").cast("int").alias("y"), words(F.col(text_col)).alias("w"))
-    rows = materialise(rows.withColumn("sketch", _sketch("w")), "examples")
-    first = rows.filter("y = 1").groupBy("sketch").agg(F.min("_id").alias("_id")).select("_id")  # copies of a toxic text count once
+    rows = materialise(rows.withColumn("copy", F.sha2(F.array_join("w", " "), 256)), "examples")
+    first = rows.filter("y = 1").groupBy("copy").agg(F.min("_id").alias("_id")).select("_id")  # copies of a toxic text count once
     rows = rows.filter("y = 1").join(F.broadcast(first), "_id", "left_semi").unionByName(rows.filter("y = 0"))
     totals = rows.agg(F.count("*").alias("n"), F.coalesce(F.sum("y"), F.lit(0)).alias("toxic")).first()
     n, toxic = totals["n"], totals["toxic"]
@@ -192,12 +192,6 @@ def fit(docs: DataFrame, labels: DataFrame, k: int = 15, sharpness: float = 9.0,
     return Model(examples, idf, k, sharpness)
 
 
-def _sketch(w: str) -> Column:
-    """The smallest hash of two words in a row: the same for most near copies, seldom for other texts."""
-    pairs = F.transform(w, lambda x, i: F.xxhash64(x, F.get(w, i + 1)))
-    return F.coalesce(F.array_min(pairs), F.lit(0).cast("long"))
-
-
 def _candidates(w: str, heads: list[str]) -> Column:
     """Words that may hold a term, by their first three letters."""
     return F.filter(w, lambda x: F.substring(x, 1, 3).isin(*heads)) if heads else F.array().cast("array<string>")
