@@ -300,3 +300,22 @@ def test_workloads_over_whole_tables(spark, small, monkeypatch):
     share = {r.distance: r.share for r in workloads.run("W9", spark, small, None).filter("measure = 'edit'").collect()}
     every = p.count()
     assert share == {d: pytest.approx(p.filter(F.col("dist") <= d).count() / every) for d in share}
+
+
+def test_more_queries_than_a_block(spark, synthetic, monkeypatch):
+    some = synthetic.filter("tree_id % 8 = 1")
+
+    def found():
+        return [
+            rows(search.range_search(some, synthetic, 3)),
+            rows(search.knn_search(some, synthetic, 3)),
+            rows(cascade.lower_bound_pushdown(some, synthetic, 3)),
+            rows(bounds.pairs(some, synthetic).select("q.tree_id", F.col("t.tree_id").alias("t"))),
+        ]
+
+    whole = found()
+    monkeypatch.setattr(bounds, "MOST_QUERIES", 6)
+    blocks = bounds.query_blocks(some)
+    assert len(blocks) > 1 and all(b.count() <= 6 for b in blocks)
+    assert found() == whole
+    assert len(whole[3]) == 10 * 80

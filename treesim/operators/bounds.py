@@ -5,12 +5,16 @@ Size gap, bag of branches and histograms are native expressions; positional ones
 
 from __future__ import annotations
 
+from collections.abc import Callable
+from functools import reduce
+
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import histograms, matching, ted
 from ..functions.branches import factor, vectors
+from ..plans.scratch import materialise
 
 BOUNDS = ("none", "size", "branch", "histogram", "positional", "optimistic", "max_rule", "traversal")
 
@@ -25,14 +29,40 @@ def counted_profiles(trees: DataFrame, q: int = 2, bins: tuple[int, int, int] |
     return profiles(trees, q, bins).join(trees.select("tree_id", "copies"), "tree_id")
 
 
-def pairs(queries: DataFrame, trees: DataFrame, tau: int | None = None, most_queries: int = 10_000) -> DataFrame:
-    """Every query with every tree, or those whose sizes differ by at most tau. The query set is broadcast, and so bounded."""
-    if queries.limit(most_queries + 1).count() > most_queries:
-        raise ValueError(f"more than {most_queries} queries: use the similarity join")
-    q = F.broadcast(queries.select(F.struct(*queries.columns).alias("q")))
+#: Queries that are broadcast at a time.
+MOST_QUERIES = 10_000
+
+
+def query_blocks(queries: DataFrame, most: int | None = None) -> list[DataFrame]:
+    """The query set in blocks of at most ``most`` rows, by a hash of tree_id; rows of one id stay together."""
+    most = most or MOST_QUERIES
+    if queries.limit(most + 1).count() <= most:
+        return [queries]
+    queries = materialise(queries, "queries")
+    total, distinct = queries.select(F.count("*"), F.count_distinct("tree_id")).first()
+    n = -(-total // most)
+    while True:
+        block = F.pmod(F.xxhash64("tree_id"), F.lit(n))
+        largest = queries.groupBy(block.alias("block")).count().agg(F.max("count")).first()[0]
+        if largest <= most or n > 2 * distinct:  # a single id with more rows stays whole
+            return [queries.filter(block == b) for b in range(n)]
+        n += max(1, n // 4)
+
+
+def by_block(queries: DataFrame, search: Callable[[DataFrame], DataFrame], most: int | None = None) -> DataFrame:
+    """The union of what ``search`` gives for each block; blocks are worked on one after the other."""
+    blocks = query_blocks(queries, most)
+    if len(blocks) == 1:
+        return search(queries)
+    return reduce(DataFrame.unionByName, [materialise(search(b), "block") for b in blocks])
+
+
+def pairs(queries: DataFrame, trees: DataFrame, tau: int | None = None, most_queries: int | None = None) -> DataFrame:
+    """Every query with every tree, or those whose sizes differ by at most tau. Queries are broadcast in blocks."""
     t = trees.select(F.struct(*trees.columns).alias("t"))
     near = F.lit(True) if tau is None else F.abs(F.col("q.n") - F.col("t.n")) <= tau
-    return t.join(q, near)
+    blocks = [F.broadcast(b.select(F.struct(*b.columns).alias("q"))) for b in query_blocks(queries, most_queries)]
+    return reduce(DataFrame.unionByName, [t.join(q, near) for q in blocks])
 
 
 def size_bound() -> Column:

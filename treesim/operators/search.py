@@ -8,14 +8,15 @@ exceed, and every other tree with a bound up to it is verified, cheaper bounds f
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
 from ..functions.branches import factor
 from ..plans.scratch import dealt, materialise
-from .bounds import bound_column, branch_distance, edit_distance, pairs, positional_distance
-
+from .bounds import bound_column, branch_distance, by_block, edit_distance, pairs, positional_distance, query_blocks
 
 
 def _ids():
@@ -39,7 +40,7 @@ def verified(candidates: DataFrame, limit=None, parts: int | None = None) -> Dat
 
 def range_search(queries: DataFrame, trees: DataFrame, tau: int, bound: str = "positional", q: int = 2, mode: str = "relaxed") -> DataFrame:
     """query_id, tree_id, dist of all trees within tau."""
-    return verified(range_candidates(queries, trees, tau, bound, q, mode), tau).filter(F.col("dist") <= tau)
+    return by_block(queries, lambda some: verified(range_candidates(some, trees, tau, bound, q, mode), tau).filter(F.col("dist") <= tau))
 
 
 def bounds_of(queries: DataFrame, trees: DataFrame, bound: str = "optimistic", q: int = 2, mode: str = "relaxed") -> DataFrame:
@@ -57,7 +58,12 @@ def knn_rounds(queries: DataFrame, trees: DataFrame, k: int, bound: str = "optim
     """(answers, bounds, verified): answers have query_id, tree_id, dist, rank; ties go to the smaller tree_id.
 
     With the optimistic bound, all pairs get the larger of size gap and bag bound, which stay in the JVM; the
-    optimistic one is worked out only for pairs that these leave within the radius."""
+    optimistic one is worked out only for pairs that these leave within the radius. Blocks of queries have their rounds
+    one after the other."""
+    blocks = query_blocks(queries)
+    if len(blocks) > 1:
+        rounds = [knn_rounds(b, trees, k, bound, q, mode, ahead) for b in blocks]
+        return tuple(reduce(DataFrame.unionByName, frames) for frames in zip(*rounds, strict=True))
     if bound == "optimistic":
         cheap = pairs(queries, trees).select(*_ids(), F.greatest(bound_column("size"), bound_column("branch", q)).alias("bound"))
     else:
@@ -86,7 +92,7 @@ def knn_search(queries: DataFrame, trees: DataFrame, k: int, bound: str = "optim
 def knn_accessed(bounds: DataFrame, answers: DataFrame) -> DataFrame:
     """query_id, accessed: the trees that a search one after the other, in the order of bounds, has to verify."""
     kth = answers.groupBy("query_id").agg(F.max("dist").alias("kth"))
-    return bounds.join(F.broadcast(kth), "query_id").groupBy("query_id").agg(F.sum((F.col("bound") <= F.col("kth")).cast("long")).alias("accessed"))
+    return bounds.join(kth, "query_id").groupBy("query_id").agg(F.sum((F.col("bound") <= F.col("kth")).cast("long")).alias("accessed"))
 
 
 def sequential_range(queries: DataFrame, trees: DataFrame, tau: int) -> DataFrame:

@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.branches import factor
-from ..operators.bounds import branch_distance, edit_distance, pairs, positional_distance
+from ..operators.bounds import branch_distance, by_block, edit_distance, pairs, positional_distance
 from ..operators.join import similarity_join
 from ..operators.search import range_search, sequential_range
 from .scratch import dealt
@@ -27,9 +27,13 @@ class Path:
 def lower_bound_pushdown(queries: DataFrame, trees: DataFrame, tau: int, q: int = 2) -> DataFrame:
     """``edit distance <= tau`` as size gap, bag distance, positional test and exact distance, cheapest first."""
     c = factor(q)
-    near = pairs(queries, trees, tau).filter(branch_distance() <= c * tau).filter(positional_distance(tau) <= c * tau)
-    d = dealt(near).select(F.col("q.tree_id").alias("query_id"), F.col("t.tree_id").alias("tree_id"), edit_distance(tau).alias("dist"))
-    return d.filter(F.col("dist") <= tau)
+
+    def one(some: DataFrame) -> DataFrame:
+        near = pairs(some, trees, tau).filter(branch_distance() <= c * tau).filter(positional_distance(tau) <= c * tau)
+        d = dealt(near).select(F.col("q.tree_id").alias("query_id"), F.col("t.tree_id").alias("tree_id"), edit_distance(tau).alias("dist"))
+        return d.filter(F.col("dist") <= tau)
+
+    return by_block(queries, one)
 
 
 def choose(n_queries: int, n_trees: int, tau: int, mean_n: float, q: int = 2) -> Path:
