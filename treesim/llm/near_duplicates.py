@@ -1,11 +1,11 @@
-"""N-gram Jaccard join by a MinHash LSH forest, with exact verification.
+"""N-gram Jaccard join by banded MinHash LSH, with exact verification.
 
 A text is the set of its word shingles (five words; a text of one to four words is one shingle). Equal sets
 are one node. Each node has a signature from one permutation of its shingles with borrowed empty bins, cut
 into trees: a tree's label is a sequence of bytes, kept as one 64-bit number, so sorting labels is sorting
-the paths of a trie and a shorter prefix is a shift. Prefixes are shortened from the full depth until the
+the paths of a trie and a shorter prefix is a shift. All prefixes have one depth, the largest at which the
 chance that two sets at the threshold meet in some tree reaches the target recall; sets smaller than
-``small`` shingles, whose bins repeat, get one level less.
+``small`` shingles, whose bins repeat, get one level less. No trie is descended.
 
 Nodes with the same prefix form a bucket. Large buckets are never expanded into pairs. Every member is
 verified against the bucket's smallest node; verified links make classes. In buckets that hold several
