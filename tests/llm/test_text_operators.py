@@ -1,9 +1,11 @@
 """Dedup, decontamination, near duplicates, toxicity, secrets, licences against brute force and edge cases."""
 
 import hashlib
+import math
 import re
 from collections import Counter
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -145,14 +147,81 @@ def test_block_max_is_exact():
     rng = random.Random(1)
     vectors = []
     for _ in range(700):
-        v = {t: rng.random() for t in rng.sample(range(40), rng.randint(1, 5))}
+        v = {t: rng.random() for t in {*rng.sample(range(400), rng.randint(1, 30)), *rng.sample(range(12), 4)}}
         norm = sum(x * x for x in v.values()) ** 0.5
-        vectors.append({t: x / norm for t, x in v.items()})
-    index = toxicity.BlockMaxIndex(vectors, 40)
-    for q in vectors[:60]:
-        brute = sorted((-round(sum(q[t] * v.get(t, 0) for t in q), 12), e) for e, v in enumerate(vectors))
-        want = [(min(1.0, -s), e) for s, e in brute if s < 0][:9]
-        assert index.nearest(q, 9) == want
+        vectors.append({t: x / norm for t, x in sorted(v.items())})
+    arrays = [(np.array(list(v), dtype=np.int64), np.array(list(v.values()))) for v in vectors]
+    index = toxicity.BlockMaxIndex(arrays, 400)
+    assert len(index.long) and (index.row < 0).any()
+    lone = [e % 700 for e in range(0, 1400, 2)]
+    for found, left_out in ((index.nearest(arrays, 9), [-1] * 700), (index.nearest(arrays, 9, lone), lone)):
+        for q, got, out in zip(vectors, found, left_out, strict=True):
+            brute = sorted((-round(sum(q[t] * v.get(t, 0) for t in q), 9), e) for e, v in enumerate(vectors) if e != out)
+            want = [-s for s, e in brute if s < 0][:9]
+            assert [s for s, _ in got] == pytest.approx(want, abs=1e-8)
+            assert all(s == pytest.approx(sum(q[t] * vectors[e].get(t, 0) for t in q), abs=1e-8) for s, e in got)
+
+
+def brute_toxicity(rows, labels, k, sharpness):
+    """(score, neighbours, nearest cosine) of each text, from dictionaries: rows and labels as read."""
+    docs = [(i, Counter(py_words(t))) for i, t in rows]
+    df = Counter(w for _, c in docs for w in c)
+    n, texts, seen, learned = len(docs), dict(rows), set(), []
+    for i, y in sorted(labels.items()):
+        if i in texts and not (y and tuple(py_words(texts[i])) in seen):
+            if y:
+                seen.add(tuple(py_words(texts[i])))
+            learned.append((i, y, Counter(py_words(texts[i]))))
+    a, c = Counter(), Counter()
+    for _, y, counts in learned:
+        (a if y else c).update(counts.keys())
+    known = set(a) | set(c)
+    weight = lambda w, f: (1 + math.log(f)) * (math.log(1 + n / df[w]) * math.log2(2 + a[w] / max(1, c[w])) if w in known else math.log(1 + n))
+
+    def vector(counts):
+        v = {w: weight(w, f) for w, f in counts.items()}
+        norm = math.sqrt(sum(x * x for x in v.values()))
+        return {w: x / norm for w, x in v.items()}
+
+    index = [(i, y, vector(counts)) for i, y, counts in learned if counts]
+
+    def near(v, out=None):
+        return sorted((-round(s, 9), i, y) for i, y, u in index if i != out and (s := sum(x * u.get(w, 0) for w, x in v.items())) > 1e-9)[:k]
+
+    def vote(found):
+        ws = [1 / (1 + sharpness * (1 + s)) for s, _, _ in found]
+        return round(sum(w * y for w, (*_, y) in zip(ws, found, strict=True)) / sum(ws), 6) if found else None
+
+    votes = [(vote(near(v, i)), y) for i, y, v in index]
+    edges, means = toxicity.isotonic(*zip(*[(v, y) for v, y in votes if v is not None], strict=True))
+    outside = [y for _, y, counts in learned if not counts]
+    out = {}
+    for i, counts in docs:
+        found = near(vector(counts)) if counts else []
+        v = vote(found)
+        score = (sum(outside) + 0.5) / (len(outside) + 1) if v is None else float(means[max(0, int(np.searchsorted(edges, v, side="right")) - 1)])
+        out[i] = (score, len(found), -found[0][0] if found else None)
+    return out
+
+
+def test_toxicity_against_brute_force(spark, small):
+    d, labels = (spark.read.parquet(f"{small}/{t}.parquet") for t in ("documents", "labels"))
+    labels = labels.filter(F.crc32(F.col("doc_id").cast("string")) % 3 != 1)
+    d = d.select("doc_id", "text").union(docs(spark, EDGE, 10_000_000).select("doc_id", "text"))
+    got = {r.doc_id: r for r in toxicity.score(d, toxicity.fit(d, labels)).collect()}
+    want = brute_toxicity([tuple(r) for r in d.collect()], {r.doc_id: r.toxic for r in labels.collect()}, 15, 9.0)
+    for i, (score, neighbours, cosine) in want.items():
+        assert (got[i].score, got[i].neighbours) == (pytest.approx(score, abs=1e-6), neighbours), i
+        if cosine is not None:
+            assert got[i].cosines[0] == pytest.approx(min(1, cosine), abs=1e-5) and got[i].nearest and got[i].terms
+
+
+def test_toxicity_columns_that_clash(spark):
+    d = spark.createDataFrame([(i, f"aa bb w{i} {'bad' if i % 3 == 0 else 'fine'}", 1, 2, 3, 4, "x") for i in range(60)] + [(None, None, 1, 2, 3, 4, "x")], "doc_id long, text string, y int, _id int, id int, h int, terms string")
+    labels = spark.createDataFrame([(i, int(i % 3 == 0)) for i in range(60)] + [(1, None), (None, 1)], "doc_id long, toxic int").withColumn("y", F.lit(5))
+    got = toxicity.score(d, toxicity.fit(d, labels))
+    assert got.columns == ["doc_id", "y", "_id", "id", "h", "score", "neighbours", "nearest", "cosines", "terms"]
+    assert {r.doc_id for r in got.filter("score >= 0.7").collect()} == {i for i in range(0, 60, 3)}
 
 
 def test_toxicity_held_out(spark):
@@ -204,4 +273,4 @@ def test_toxic_examples_that_share_a_phrase_all_count(spark):
     texts = toxic + copies + clean
     labels = spark.createDataFrame([(i, int(i < len(toxic) + len(copies))) for i in range(len(texts))], "doc_id long, toxic int")
     model = toxicity.fit(docs(spark, texts), labels)
-    assert [i for i, y in zip(model.ids, model.labels, strict=True) if y] == list(range(40))  # each differing text, and copies once
+    assert sorted(i for i, y in zip(model.ids, model.labels, strict=True) if y) == list(range(40))  # each differing text, and copies once

@@ -20,7 +20,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import words
+from .common import text_hash, without, words
 
 KEY = ["id", "hash", "n_words"]
 
@@ -35,7 +35,7 @@ def item_windows(items: DataFrame, id_col: str, text_col: str, width: int) -> Da
 
 def _keyed(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     text = F.coalesce(F.col(text_col), F.lit(""))
-    return docs.select(F.col(id_col).alias("id"), F.xxhash64(text).alias("hash"), words(text).alias("w")).withColumn("n_words", F.size("w").cast("long"))
+    return docs.select(F.col(id_col).alias("id"), text_hash(text).alias("hash"), words(text).alias("w")).withColumn("n_words", F.size("w").cast("long"))
 
 
 def _covered(spans: Column) -> Column:
@@ -88,6 +88,4 @@ def report(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text_col:
 
 def drop_contaminated(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
     """The documents without any hit, with all their columns."""
-    bad = hits(docs, items, id_col, text_col, **options).select(F.col("id").alias("_id"), F.col("hash").alias("_hash")).distinct()
-    hash_ = F.xxhash64(F.coalesce(F.col(text_col), F.lit("")))
-    return docs.join(bad, docs[id_col].eqNullSafe(F.col("_id")) & (hash_ == F.col("_hash")), "left_anti")
+    return without(docs, hits(docs, items, id_col, text_col, **options).select("id", "hash"), id_col, text_col)

@@ -32,7 +32,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..operators.components import components
-from .common import UPPER, materialise
+from .common import UPPER, materialise, spread, without
 
 _TABLE = bytes.maketrans(UPPER.encode(), UPPER.lower().encode())
 #: The words of UTF-8 text as bytes, once A-Z are lower case.
@@ -324,6 +324,5 @@ def classify(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **
 def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
     """The documents with the smallest id of their class, with all columns; rows without id stay if they are alone."""
     found = Join(docs, id_col, text_col, **options).report(count_links=False)
-    gone = found.filter(~F.col("id").eqNullSafe(F.col("class_id"))).select(F.col("id").alias("_id"), F.col("text_hash").alias("_hash")).distinct()
-    same = docs[id_col].eqNullSafe(F.col("_id")) & (F.xxhash64(F.coalesce(F.col(text_col), F.lit(""))) == F.col("_hash"))
-    return docs.join(gone, same, "left_anti")
+    gone = found.filter(~F.col("id").eqNullSafe(F.col("class_id"))).select("id", F.col("text_hash").alias("hash"))
+    return without(docs, gone, id_col, text_col)
