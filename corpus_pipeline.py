@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from treesim.llm import decontaminate, exact_dedup, near_duplicates, sentence_pieces, toxicity
-from treesim.llm.common import materialise, table
+from treesim.llm.common import materialise, table, text_hash, without
 from treesim.llm.queries import held_out
 
 REJECTED_FROM = 0.7
@@ -21,10 +21,9 @@ REJECTED_FROM = 0.7
 
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     labels = table(spark, sf_dir, "labels").filter(~held_out(F.col("doc_id")))
-    text_hash = lambda: F.xxhash64(F.coalesce("text", F.lit("")))
-    scored = toxicity.score(docs.select("doc_id", "text", text_hash().alias("_hash")), toxicity.fit(docs, labels))
-    gone = scored.filter(F.col("score") >= REJECTED_FROM).select(F.col("doc_id").alias("_id"), "_hash").distinct()
-    return docs.join(gone, docs["doc_id"].eqNullSafe(F.col("_id")) & (text_hash() == F.col("_hash")), "left_anti")
+    texts = docs.select(F.col("doc_id").alias("id"), F.col("text").alias("body"), text_hash(F.col("text")).alias("hash"))
+    scored = toxicity.score(texts, toxicity.fit(docs, labels), "id", "body")
+    return without(docs, scored.filter(F.col("score") >= REJECTED_FROM), "doc_id", "text")
 
 
 def drop_exact_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
