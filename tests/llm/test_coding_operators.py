@@ -120,6 +120,18 @@ def test_warc_round_trip(spark, tmp_path):
         assert gzip.open(f).read().startswith(b"WARC/1.1\r\n")
 
 
+def test_warc_is_read_by_many_tasks(spark, tmp_path):
+    rng = random.Random(9)
+    pages = spark.createDataFrame([(i, "u", "".join(chr(rng.randrange(33, 2000)) for _ in range(400)), "") for i in range(120)], PAGES).repartition(3)
+    manifest = warc.write(pages, f"file://{tmp_path}/w")
+    split = 8_000
+    ranges = sum(-(-r.bytes // split) for r in manifest.collect())
+    got = warc.read(manifest, split).withColumn("task", F.spark_partition_id())
+    assert got.rdd.getNumPartitions() == ranges > 9
+    assert sorted(r.page_id for r in got.collect()) == list(range(120))
+    assert got.select("task").distinct().count() > ranges // 2
+
+
 def test_warc_min_bytes_and_empty(spark):
     pages = spark.createDataFrame([(1, "u", "ab", ""), (2, "u", "ab", ""), (3, "u", "abc", ""), (4, "u", "abc", "")], PAGES)
     kinds = {r.page_id: r.record_type for r in warc.read(warc.write(pages, min_bytes=3)).collect()}

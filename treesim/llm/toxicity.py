@@ -233,7 +233,7 @@ def fit(docs: DataFrame, labels: DataFrame, k: int = 15, sharpness: float = 9.0,
     rows = materialise(texts.join(picked, "id").select("id", "y", words(F.col("text")).alias("w")), "examples")
     rows = rows.select("id", "y", "w", F.xxhash64("id").alias("h"), F.sha2(F.array_join("w", " "), 256).alias("copy"))
     once = F.when(F.col("y") == 1, F.col("copy")).otherwise(F.concat_ws(" ", F.col("id").cast("string"), "copy"))  # copies of a toxic text count once
-    rows = rows.withColumn("nth", F.row_number().over(W.partitionBy(once).orderBy("h", "id"))).filter("nth = 1")
+    rows = rows.withColumn("nth", F.row_number().over(W.partitionBy(once).orderBy("id"))).filter("nth = 1")
     rows = rows.orderBy("h", "id", "copy").limit(max_examples).withColumn("n", F.size(F.array_distinct("w")).cast("long"))
     upto = W.orderBy("h", "id", "copy").rowsBetween(W.unboundedPreceding, 0)  # at most max_examples rows
     rows = rows.withColumns({"place": F.row_number().over(upto), "words": F.sum("n").over(upto)}).filter((F.col("words") <= max_words) | (F.col("place") == 1))

@@ -183,9 +183,14 @@ def read_range(path: str, low: int, high: int) -> Iterator[tuple]:
             at = got[1]
 
 
-def read(manifest: DataFrame, split_bytes: int = 64 << 20) -> DataFrame:
-    """manifest: path and bytes of archives. One row per record."""
+def read(manifest: DataFrame, split_bytes: int | None = None) -> DataFrame:
+    """manifest: path and bytes of archives. One row per record; each range is a task of its own. Without
+    ``split_bytes``, ranges are such that each core gets four of them, of 1 to 64 MB."""
+    if split_bytes is None:
+        total = manifest.agg(F.coalesce(F.sum("bytes"), F.lit(0))).first()[0]
+        split_bytes = min(64 << 20, max(1 << 20, total // (4 * manifest.sparkSession.sparkContext.defaultParallelism)))
     low = F.explode(F.sequence(F.lit(0).cast("long"), F.greatest(F.col("bytes") - 1, F.lit(0)), F.lit(split_bytes).cast("long")))
+    count = manifest.agg(F.coalesce(F.sum(F.ceil(F.col("bytes") / split_bytes)), F.lit(0))).first()[0]
     ranges = manifest.filter("bytes > 0").select("path", "bytes", low.alias("low")).select("path", "low", F.least(F.col("low") + split_bytes, F.col("bytes")).alias("high"))
 
     def run(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -202,4 +207,5 @@ def read(manifest: DataFrame, split_bytes: int = 64 << 20) -> DataFrame:
             if rows:
                 yield pa.RecordBatch.from_arrays([pa.array(list(c), k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], names=names)
 
-    return ranges.repartition(F.col("path"), F.col("low")).mapInArrow(run, SCHEMA)
+    # a given number of partitions, dealt in turn: ranges are tiny rows, which an adaptive shuffle would put into one task
+    return ranges.repartition(max(1, int(count))).mapInArrow(run, SCHEMA)
