@@ -47,10 +47,28 @@ def test_exact_dedup_rounds_and_repeats(spark):
     d = spark.createDataFrame(rows, "doc_id long, text string").repartition(23)
     got = exact_dedup.report(d, fan_in=2)
     assert got.filter("kept").count() == 8  # one of each group, also among rows that repeat an id
-    kept = exact_dedup.drop_copies(d, fan_in=3)
+    kept = exact_dedup.drop_copies(d, fan_in=8)
     assert kept.columns == ["doc_id", "text"] and kept.count() == 8
 
 
+def test_runs_are_merged_in_rounds(spark):
+    """Digests that look alike in their first bytes, checks that disagree, many runs, batches of a few rows."""
+    rows = [(r, bytes([d % 3] * 31 + [d]), ((r * 7 + d) % 11, r), 1, (1, d if r != 5 or d != 4 else 99)) for r in range(37) for d in range(9) for _ in range(1 + (d == 2) * 5)]
+    frame = spark.createDataFrame(rows, "run long, digest binary, best struct<fewer:int,id:int>, copies long, lo struct<bytes:int,hash:bigint>").withColumn("hi", F.col("lo")).repartition(5)
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", 7)
+    try:
+        for fan_in in (2, 8):
+            got = {bytes(r.digest)[-1]: r for r in exact_dedup.merge_runs(frame, fan_in).collect()}
+            assert sorted(got) == list(range(9))
+            for d, r in got.items():
+                assert r.copies == 37 * (6 if d == 2 else 1) and tuple(r.best) == min((x * 7 + d) % 11 * 1000 + x for x in range(37)).__divmod__(1000)
+                assert (r.lo == r.hi) == (d != 4)
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+    plan = exact_dedup.merge_runs(frame, 2)._jdf.queryExecution().toString()
+    assert plan.count("MapInArrow") >= 7  # the run itself and six rounds
+
+
 def test_empty_tables(spark):
     none = docs(spark, [])
     bench = spark.createDataFrame([], "item_id long, text string")
