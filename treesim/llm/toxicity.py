@@ -29,7 +29,6 @@ the text and the columns that ``score`` makes, which take their place. Empty tab
 from __future__ import annotations
 
 import math
-from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
@@ -140,16 +139,15 @@ class Model:
     """What is broadcast: the words' hashes and weights, the index, the examples' ids and labels, the calibration."""
 
     def __init__(self, examples: list[tuple], df: dict[int, int], documents: int, k: int, sharpness: float, spelled: dict[int, str] | None = None):
-        """examples: (id, label, word hashes, counts); df: documents that hold a word, by hash."""
+        """examples: (id, label, word hashes in order, counts); df: documents that hold a word, by hash."""
         self.k, self.sharpness = k, sharpness
-        self.terms = np.array(sorted({h for *_, hs, _ in examples for h in hs}), dtype=np.int64)
+        self.terms = np.unique(np.concatenate([np.zeros(0, np.int64), *(hs for *_, hs, _ in examples)]))
         self.spelled = [(spelled or {}).get(h, str(h)) for h in self.terms.tolist()]
         idf = np.array([math.log(1 + documents / max(1, df.get(h, 0))) for h in self.terms.tolist()])
         self.alone = math.log(1 + documents)
         known = []
         for i, y, hs, cs in sorted(examples, key=lambda e: e[0]):
-            order = np.argsort(np.array(hs, dtype=np.int64))
-            known.append((i, y, np.searchsorted(self.terms, np.array(hs, dtype=np.int64)[order]), np.array(cs, dtype=np.int64)[order]))
+            known.append((i, y, np.searchsorted(self.terms, hs), cs))
         toxic, other = (np.bincount(np.concatenate([np.zeros(0, np.int64), *(t for _, y, t, _ in known if y == c)]), minlength=len(self.terms)) for c in (1, 0))
         self.idf = idf * np.log2(2 + toxic / np.maximum(1, other))
         vectors = [(i, y, t, self.weights(t, c, 0)) for i, y, t, c in known if len(t)]
@@ -222,7 +220,7 @@ class Model:
         yield from map(found.__getitem__, asked)
 
 
-def fit(docs: DataFrame, labels: DataFrame, k: int = 15, sharpness: float = 9.0, max_examples: int = 6_000, max_words: int = 3_000_000, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic") -> Model:
+def fit(docs: DataFrame, labels: DataFrame, k: int = 15, sharpness: float = 9.0, max_examples: int = 4_000, max_words: int = 2_000_000, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic") -> Model:
     """labels: only the rows that may be learned from."""
     labels = labels.select(F.col(id_col).alias("id"), F.col(label_col).cast("int").alias("y"))
     known = labels.filter(F.col("y").isNotNull() & F.col("id").isNotNull()).groupBy("id").agg(F.max("y").alias("y"))
@@ -237,24 +235,17 @@ def fit(docs: DataFrame, labels: DataFrame, k: int = 15, sharpness: float = 9.0,
     rows = rows.orderBy("h", "id", "copy").limit(max_examples).withColumn("n", F.size(F.array_distinct("w")).cast("long"))
     upto = W.orderBy("h", "id", "copy").rowsBetween(W.unboundedPreceding, 0)  # at most max_examples rows
     rows = rows.withColumns({"place": F.row_number().over(upto), "words": F.sum("n").over(upto)}).filter((F.col("words") <= max_words) | (F.col("place") == 1))
-    got = rows.select("id", "y", "w").toArrow()
-    collected = list(zip(*(got.column(c).to_pylist() for c in ("id", "y", "w")), strict=True))
-    counted, spelled = [], {}
-    hashes = _hash_words(spark, sorted({w for *_, ws in collected for w in ws}))
-    for i, y, ws in collected:
-        times = Counter(map(hashes.__getitem__, ws))
-        spelled |= {hashes[w]: w for w in ws}
-        counted.append((i, y, list(times), list(times.values())))
-    df = _document_counts(docs, sorted(spelled), text_col) if counted else {}
-    return Model(counted, df, docs.count() if counted else 0, k, sharpness, spelled)
-
-
-def _hash_words(spark, vocabulary: list[str]) -> dict[str, int]:
-    if not vocabulary:
-        return {}
-    table = spark.createDataFrame(pa.table({"w": pa.array(vocabulary, pa.string())}))
-    got = table.select("w", F.xxhash64("w").alias("h")).toArrow()
-    return dict(zip(got.column("w").to_pylist(), got.column("h").to_pylist(), strict=True))
+    rows = rows.select("id", "y", "w", F.transform("w", lambda x: F.xxhash64(x)).alias("hashes"))
+    got = rows.select("id", "y", "hashes").toArrow()
+    if not got.num_rows:
+        return Model([], {}, 0, k, sharpness)
+    counted = []
+    for i, y, hashes in zip(got.column("id").to_pylist(), got.column("y").to_pylist(), got.column("hashes"), strict=True):
+        counted.append((i, y, *np.unique(hashes.values.to_numpy(zero_copy_only=False), return_counts=True)))
+    del got
+    pair = rows.select(F.explode(F.array_distinct(F.arrays_zip("hashes", "w"))).alias("x")).select("x.hashes", "x.w").distinct().toArrow()
+    spelled = dict(zip(pair.column("hashes").to_pylist(), pair.column("w").to_pylist(), strict=True))
+    return Model(counted, _document_counts(docs, sorted(spelled), text_col), docs.count(), k, sharpness, spelled)
 
 
 def _document_counts(docs: DataFrame, vocabulary: list[int], text_col: str) -> dict[int, int]:
@@ -262,8 +253,8 @@ def _document_counts(docs: DataFrame, vocabulary: list[int], text_col: str) -> d
     spark = docs.sparkSession
     wanted = F.broadcast(spark.createDataFrame(pa.table({"h": pa.array(vocabulary, pa.int64())})))
     each = spread(docs.select(text_col)).select(F.explode(F.array_distinct(_hashes(text_col))).alias("h"))
-    counts = each.join(wanted, "h", "left_semi").groupBy("h").agg(F.count("*").alias("df")).toPandas()
-    return dict(zip(counts["h"].tolist(), counts["df"].tolist(), strict=True))
+    counts = each.join(wanted, "h", "left_semi").groupBy("h").agg(F.count("*").alias("df")).toArrow()
+    return dict(zip(counts.column("h").to_pylist(), counts.column("df").to_pylist(), strict=True))
 
 
 def _hashes(text_col: str):
