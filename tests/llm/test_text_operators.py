@@ -130,7 +130,7 @@ def brute_links(rows, n=5):
     return {i: (find(i), links[i]) for i in sets}
 
 
-@pytest.mark.parametrize("few,block", [(16, 256), (1, 4)])  # the second sends all through small blocks
+@pytest.mark.parametrize("few,block", [(16, 512), (1, 4)])  # the second sends all through small blocks
 def test_near_duplicates(spark, monkeypatch, few, block):
     import random
 
@@ -154,6 +154,21 @@ def test_near_duplicates(spark, monkeypatch, few, block):
     assert {r.doc_id for r in kept.collect()} == {c for c, _ in got.values()}
 
 
+def test_links_by_differences():
+    """Links of sets held as differences, rare and common shingles, equal those of the sets themselves."""
+    import random
+
+    rng = random.Random(8)
+    base = [rng.randrange(2**63) for _ in range(120)]
+    sets = [np.unique(np.array([x if rng.random() > 0.1 else rng.choice(base[:9] + [rng.randrange(2**63)]) for x in base], dtype=np.uint64)) for _ in range(90)]
+    want = np.array([[i != j and 5 * len(set(a.tolist()) & set(b.tolist())) >= 4 * len(set(a.tolist()) | set(b.tolist())) for j, b in enumerate(sets)] for i, a in enumerate(sets)])
+    assert 0 < want.sum() < want.size - 90
+    assert (near_duplicates._close_matrix(sets, 4, 5) == want).all()
+    signed = [np.concatenate([near_duplicates._mix(np.setdiff1d(s, sets[0])), ~near_duplicates._mix(np.setdiff1d(sets[0], s))]) for s in sets]
+    sizes, lacks = np.array([len(s) for s in sets]), np.array([len(np.setdiff1d(sets[0], s)) for s in sets])
+    assert (near_duplicates._close_matrix(signed, 4, 5, sizes, lacks, len(sets[0])) == want).all()
+
+
 def test_prefix_depth():
     d = near_duplicates.prefix_depth(0.8, 0.99999)
     assert 1 - (1 - 0.8**d) ** near_duplicates.TREES >= 0.99999 > 1 - (1 - 0.8 ** (d + 1)) ** near_duplicates.TREES

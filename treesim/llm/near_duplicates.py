@@ -1,23 +1,29 @@
-"""N-gram Jaccard join by banded MinHash LSH, with exact verification.
+"""N-gram Jaccard join by a MinHash LSH forest, with exact verification.
 
 A text is the set of its word shingles (five words; a text of one to four words is one shingle). Equal sets
 are one node. Each node has a signature from one permutation of its shingles with borrowed empty bins, cut
-into trees: a tree's label is a sequence of bytes, kept as one 64-bit number, so sorting labels is sorting
-the paths of a trie and a shorter prefix is a shift. All prefixes have one depth, the largest at which the
-chance that two sets at the threshold meet in some tree reaches the target recall; sets smaller than
-``small`` shingles, whose bins repeat, get one level less. No trie is descended.
-
-Nodes with the same prefix form a bucket. Large buckets are never expanded into pairs. Every member is
-verified against the bucket's smallest node; verified links make classes. In buckets that hold several
-classes, members are verified against another node, drawn at random, in each of ``rounds`` further rounds.
-Members that are still in different classes are verified with one another: in pairs in buckets of up to
-``FEW`` members, else between blocks of about ``BLOCK`` members, whose sets meet in a matrix product; only
-verified links leave a block. Links inside a class are counted between blocks alike. Verification compares
-whole sets: Jaccard = common / all, in integers.
+into trees: a tree's label is a sequence of bytes, kept as one 64-bit number, so that labels in order are the
+paths of a prefix trie and a shorter prefix is a shift. A trie node is the nodes of one tree that share a prefix; its
+smallest and largest member come from those of the trie nodes one level below, so the levels are built from the
+leaves upwards, and only paths that two nodes share somewhere are kept.
+
+Matched prefixes are shortened adaptively. Nodes that share the whole label of a tree are verified first, each
+against the smallest of its trie node, and verified links make classes. Then the prefix gets one level shorter, but
+only where a trie node still holds several classes; members that are in one class already are done with. This goes on up
+to the level at which the chance that two sets at the threshold have met in some tree reaches the target recall
+(``prefix_depth``; one level further for sets of less than ``small`` shingles, whose bins repeat). In what is
+still mixed there, members of different classes are verified with one another: in pairs in trie nodes of up to
+``FEW`` members, else between blocks, whose sets meet in a product; only verified links leave a block.
+
+Links inside a class are counted between blocks too. There a set is held as its difference from one set of its
+class, and common shingles follow from common differences, so what travels is what near copies don't share. Exact
+counts need every pair of different sets of a class once; copies are one set. A block has about ``BLOCK`` members
+and ``BLOCK_BYTES`` at most, but for a single larger set. Verification compares whole sets: Jaccard = common / all, in integers.
 
 Defined results: texts without words (null, empty) have no shingles, no link and a class of their own. A class
 is named by its smallest document id. Copies are linked with one another and have the links of their set.
-Rows that repeat id and text stay or go together in ``keep_one``. Empty tables give empty results.
+Rows that repeat id and text stay or go together in ``keep_one``, which keeps columns of any name. Texts of any length
+are read whole. Empty tables give empty results.
 """
 
 from __future__ import annotations
@@ -37,7 +43,10 @@ from .common import UPPER, materialise, spread, without
 _TABLE = bytes.maketrans(UPPER.encode(), UPPER.lower().encode())
 #: The words of UTF-8 text as bytes, once A-Z are lower case.
 _WORDS = re.compile(rb"[0-9a-z\x80-\xff]+")
-TREES, LEVELS, BLOCK, FEW = 32, 8, 256, 16
+TREES, LEVELS, BLOCK, FEW = 32, 8, 512, 16
+BLOCK_BYTES = 16 << 20
+#: Shingles that so many sets of a block share are multiplied as pairs, more common ones as a matrix.
+RARE = 24
 _BINS = TREES * LEVELS
 _EMPTY = np.uint64(2**64 - 1)
 _BORROW = np.random.default_rng(20_240_229).integers(0, _BINS, size=(64, _BINS))
@@ -92,7 +101,7 @@ def signature(s: np.ndarray) -> np.ndarray:
 
 
 def prefix_depth(threshold: float, target: float, trees: int = TREES, levels: int = LEVELS) -> int:
-    """Shorten the prefix until two sets at the threshold meet in some tree with the target probability."""
+    """The level up to which prefixes are shortened: two sets at the threshold meet in some tree with the target probability."""
     depth = levels
     while depth > 1 and 1 - (1 - threshold**depth) ** trees < target:
         depth -= 1
@@ -116,7 +125,7 @@ def _features(docs: DataFrame, id_col: str, text_col: str, n: int) -> DataFrame:
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(nodes, pa.binary()), pa.array(sizes, pa.int32()), pa.ListArray.from_arrays(pa.array(offsets), pa.array(flat))], names=["id", "text_hash", "node", "size", "labels"])
 
     text = F.coalesce(F.col(text_col), F.lit(""))
-    rows = docs.select(F.col(id_col).alias("id"), F.xxhash64(text).alias("text_hash"), text.alias("text"))
+    rows = spread(docs).select(F.col(id_col).alias("id"), F.xxhash64(text).alias("text_hash"), text.alias("text"))
     return rows.mapInArrow(run, f"id {docs.schema[id_col].dataType.simpleString()}, text_hash bigint, node binary, size int, labels array<bigint>")
 
 
@@ -165,28 +174,51 @@ def _verify(pairs: DataFrame, sets: DataFrame, num: int, den: int) -> DataFrame:
     return with_both.mapInArrow(run, "a binary, b binary")
 
 
-def _close_matrix(sets: list[np.ndarray], num: int, den: int) -> np.ndarray:
-    """Which of the sets are close, all against all; the diagonal is false."""
-    sizes = np.array([len(s) for s in sets], dtype=np.int64)
-    flat, owner = np.concatenate(sets), np.repeat(np.arange(len(sets)), sizes)
-    _, which, counts = np.unique(flat, return_inverse=True, return_counts=True)
-    shared = counts[which] > 1  # what one set has alone is never common
-    place = np.cumsum(counts > 1) - 1
-    column, owner = place[which[shared]], owner[shared]
-    common = np.zeros((len(sets), len(sets)), dtype=np.float32)
-    order = np.argsort(column, kind="stable")
-    column, owner = column[order], owner[order]
-    for low in range(0, int(column[-1]) + 1 if len(column) else 0, 2048):
-        a, b = np.searchsorted(column, [low, low + 2048])
-        x = np.zeros((len(sets), 2048), dtype=np.float32)
-        x[owner[a:b], column[a:b] - low] = 1
-        common += x @ x.T
-    common = common.astype(np.int64)
+def _close_matrix(sets: list[np.ndarray], num: int, den: int, sizes: np.ndarray | None = None, apart: np.ndarray | None = None, whole: int = 0) -> np.ndarray:
+    """Which of the sets are close, all against all; the diagonal is false.
+
+    With sizes, apart and whole, ``sets`` are signed differences from a set of ``whole`` shingles, of which a set lacks ``apart``."""
+    n = len(sets)
+    if sizes is None:
+        sizes, apart = np.array([len(s) for s in sets], dtype=np.int64), np.zeros(n, dtype=np.int64)
+    flat, owner = np.concatenate([np.zeros(0, np.uint64), *sets]), np.repeat(np.arange(n), [len(s) for s in sets])
+    order = np.argsort(flat, kind="stable")
+    flat, owner = flat[order], owner[order]
+    fresh = np.ones(len(flat), dtype=bool)
+    fresh[1:] = flat[1:] != flat[:-1]
+    start = np.nonzero(fresh)[0]
+    count = np.diff(np.append(start, len(flat)))
+    common = np.zeros(n * n, dtype=np.int64)
+    rare = np.nonzero((count > 1) & (count <= RARE))[0]  # what one set has alone is never common
+    for part in np.array_split(rare, max(1, int((count[rare] ** 2).sum()) >> 22)):
+        times = np.repeat(count[part], count[part])
+        left = owner[_runs(start[part], count[part])]
+        right = owner[_runs(np.repeat(start[part], count[part]), times)]
+        common += np.bincount(np.repeat(left, times) * n + right, minlength=n * n)
+    common = common.reshape(n, n)
+    often = np.nonzero(count > RARE)[0]
+    for low in range(0, len(often), 2048):
+        part = often[low : low + 2048]
+        x = np.zeros((n, len(part)), dtype=np.float32)
+        x[owner[_runs(start[part], count[part])], np.repeat(np.arange(len(part)), count[part])] = 1
+        common += (x @ x.T).astype(np.int64)
+    common += whole - apart[:, None] - apart[None, :] if whole else 0
     close = common * den >= num * (sizes[:, None] + sizes[None, :] - common)
     np.fill_diagonal(close, False)
     return close
 
 
+def _runs(start: np.ndarray, length: np.ndarray) -> np.ndarray:
+    """start[0], start[0] + 1, ... for length[0] numbers, then the same for the next."""
+    ends = np.cumsum(length)
+    return np.repeat(start - (ends - length), length) + np.arange(int(ends[-1]) if len(ends) else 0)
+
+
+def _blocks(count, shingles_) -> "F.Column":
+    """How many blocks a group of so many sets, with so many shingles together, is cut into."""
+    return F.greatest(F.ceil(count / BLOCK), F.ceil(shingles_ * 8 / BLOCK_BYTES)).cast("int")
+
+
 def _in_blocks(rows: DataFrame, group: str) -> DataFrame:
     """rows: node, blocks and the group's column. Each node goes to every pair (i, j) of blocks that its own is part of."""
     placed = rows.withColumn("block", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
@@ -194,16 +226,38 @@ def _in_blocks(rows: DataFrame, group: str) -> DataFrame:
     return other.withColumns({"i": F.least("block", "other"), "j": F.greatest("block", "other")}).drop("other", "blocks")
 
 
+def _differences(members: DataFrame, sets: DataFrame) -> DataFrame:
+    """members: node, label, copies. node, label, copies, size, apart, whole, set: what a set has more than that of its
+    class, and, marked by a flipped lowest bit of the mixed hash, what it lacks."""
+    own = members.join(sets, "node").join(sets.select(F.col("node").alias("label"), F.col("set").alias("base")), "label")
+
+    def run(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in it:
+            sizes, apart, whole, out = [], [], [], []
+            for x, y in zip(batch.column(3), batch.column(4), strict=True):
+                a, b = np.frombuffer(x.as_py(), np.uint64), np.frombuffer(y.as_py(), np.uint64)
+                lacks = np.setdiff1d(b, a, assume_unique=True)
+                sizes.append(len(a))
+                apart.append(len(lacks))
+                whole.append(len(b))
+                out.append(np.concatenate([_mix(np.setdiff1d(a, b, assume_unique=True)), ~_mix(lacks)]).tobytes())
+            yield pa.RecordBatch.from_arrays([*batch.columns[:3], pa.array(sizes, pa.int64()), pa.array(apart, pa.int64()), pa.array(whole, pa.int64()), pa.array(out, pa.binary())], names=["node", "label", "copies", "size", "apart", "whole", "set"])
+
+    return own.select("node", "label", "copies", "set", "base").mapInArrow(run, "node binary, label binary, copies bigint, size bigint, apart bigint, whole bigint, set binary")
+
+
 def _count_inside(members: DataFrame, sets: DataFrame, num: int, den: int) -> DataFrame:
     """members: node, label, copies. For each node the documents linked with it inside its class."""
-    sizes = members.groupBy("label").agg(F.count("*").alias("m")).filter("m > 1").withColumn("blocks", F.ceil(F.col("m") / BLOCK).cast("int"))
-    full = _in_blocks(members.join(sizes, "label"), "label").join(sets, "node")
+    several = members.groupBy("label").agg(F.count("*").alias("m")).filter("m > 1").select("label")
+    apart = materialise(_differences(members.join(several, "label", "left_semi"), sets), "differences")
+    sizes = apart.groupBy("label").agg(_blocks(F.count("*"), F.sum(F.octet_length("set")) / 8).alias("blocks"))
+    full = _in_blocks(apart.join(sizes, "label"), "label")
 
     def run(key, table):
         _, i, j = (k.as_py() for k in key)
         block = np.array(table.column("block"))
-        copies = np.array(table.column("copies"))
-        close = _close_matrix([np.frombuffer(s.as_py(), np.uint64) for s in table.column("set")], num, den)
+        copies, size, lacks = (np.array(table.column(c), dtype=np.int64) for c in ("copies", "size", "apart"))
+        close = _close_matrix([np.frombuffer(s.as_py(), np.uint64) for s in table.column("set")], num, den, size, lacks, table.column("whole")[0].as_py())
         if i != j:
             close &= block[:, None] != block[None, :]
         return pa.table({"node": table.column("node"), "links": pa.array(close @ copies, pa.int64())})
@@ -214,43 +268,47 @@ def _count_inside(members: DataFrame, sets: DataFrame, num: int, den: int) -> Da
 class Join:
     """The classes of a table; ``count_links`` adds the number of links of every document."""
 
-    def __init__(self, docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", n: int = 5, threshold: tuple[int, int] = (4, 5), target: float = 0.99999, small: int = 64, rounds: int = 2, broadcast_ids: int = 500_000):
+    def __init__(self, docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", n: int = 5, threshold: tuple[int, int] = (4, 5), target: float = 0.99999, small: int = 64, broadcast_ids: int = 200_000):
         num, den = self.threshold = threshold
         self.rows = materialise(_features(docs, id_col, text_col, n), "features")
-        depth = prefix_depth(num / den, target)
+        self.depth = prefix_depth(num / den, target)
         by_set = self.rows.filter("node is not null").groupBy("node").agg(F.min("id").alias("id"), F.count("*").alias("copies"), F.first("size").alias("size"), F.first("labels").alias("labels"))
         self.nodes = materialise(by_set, "nodes")
-
-        # sets of nearly equal size meet at one depth at least
-        depths = F.array_compact(F.array(F.when(F.col("size") >= small, depth), F.when(F.col("size") * num < small * den, max(1, depth - 1))))
-        label = self.nodes.select("node", F.explode(depths).alias("depth"), "labels").select("node", "depth", F.posexplode("labels").alias("tree", "label"))
-        cut = F.expr(f"shiftright(label, {8 * LEVELS} - 8 * depth)")
-        members = label.select(F.xxhash64("tree", "depth", cut).alias("bucket"), "node")
-        shared = members.groupBy("bucket").agg(F.min("node").alias("leader"), F.max("node").alias("last")).filter("leader < last").drop("last")
-        self.members = materialise(members.join(shared, "bucket"), "members")
-
-        met = self.members.select("node").distinct()
+        self.last = max(1, self.depth - 1)  # the level of small sets
+        # sets of nearly equal size meet at one of the last levels at least; a path counts only where it is shared there
+        ends = F.array_compact(F.array(F.lit(self.depth), F.when(F.col("size") * num < small * den, self.last)))
+        paths = self.nodes.select("node", "size", F.explode(F.array_distinct(ends)).alias("level"), "labels").select("node", "size", "level", F.posexplode("labels").alias("tree", "label"))
+        paths = paths.withColumn("bucket", F.xxhash64("tree", "level", F.expr(f"shiftright(label, {8 * LEVELS} - 8 * level)")))
+        shared = paths.groupBy("bucket").agg(F.min("node").alias("x"), F.max("node").alias("y")).filter("x < y").select("bucket")
+        self.ends = materialise(paths.join(shared, "bucket").select("bucket", "node", "size", "level", "tree", "label"), "ends")
+        self.paths = materialise(self.ends.groupBy("node", "tree").agg(F.first("label").alias("label"), F.first("size").alias("size")), "paths")
+
+        met = self.paths.select("node").distinct()
         self.sets = _sets(docs, self.nodes.select("id", "node").join(met, "node", "left_semi"), id_col, text_col, n, broadcast_ids)
-        tried = self.members.filter("node <> leader").select(F.least("node", "leader").alias("a"), F.greatest("node", "leader").alias("b")).distinct()
-        tried = materialise(tried, "tried")
-        self.labels = components(_verify(tried, self.sets, num, den))
-        for turn in range(1, rounds + 1):
-            mixed = self._mixed()
-            drawn = F.xxhash64("node", "bucket", F.lit(turn))
-            leader = mixed.groupBy("bucket").agg(F.min(F.struct(drawn.alias("h"), "node", "label")).alias("to"))
-            stars = mixed.join(leader, "bucket").filter("label <> to.label").select(F.least("node", "to.node").alias("a"), F.greatest("node", "to.node").alias("b")).distinct()
-            stars = materialise(stars.join(tried, ["a", "b"], "left_anti"), "stars")
-            tried = tried.unionByName(stars)
+        self.labels, tried = None, None
+        for level in range(LEVELS, self.last - 1, -1):
+            mixed = self._mixed(self._members(level) if level > self.depth else self.ends.filter(F.col("level") == level).select("bucket", "node", "size"), level)
+            stars = mixed.filter("label <> to.label").select(F.least("node", "to.node").alias("a"), F.greatest("node", "to.node").alias("b")).distinct()
+            stars = materialise(stars if tried is None else stars.join(tried, ["a", "b"], "left_anti"), "stars")
+            tried = stars if tried is None else tried.unionByName(stars)
             self._merge(_verify(stars, self.sets, num, den))
         self.across = materialise(self._across(tried), "across")
         self.merged = None
         if self.across.limit(1).count():
             self.merged = components(self._named(self.across))
 
-    def _mixed(self) -> DataFrame:
-        """bucket, node, label of the buckets that hold members of more than one class."""
-        own = self.members.select("bucket", "node").join(self.labels, "node", "left").select("bucket", "node", F.coalesce("label", "node").alias("label"))
-        several = own.groupBy("bucket").agg(F.min("label").alias("x"), F.max("label").alias("y"), F.count("*").alias("held")).filter("x < y").select("bucket", "held")
+    def _members(self, level: int) -> DataFrame:
+        """bucket (a trie node), node, size of the paths cut at a level."""
+        cut = F.expr(f"shiftright(label, {8 * (LEVELS - level)})")
+        return self.paths.select(F.xxhash64("tree", F.lit(level), cut).alias("bucket"), "node", "size")
+
+    def _mixed(self, members: DataFrame, level: int = 0) -> DataFrame:
+        """bucket, node, size, label, held, bytes, to of the trie nodes that hold several classes; ``to`` is the member of
+        one that the others are verified against: another one at each level."""
+        label = F.col("node").alias("label")
+        own = members.withColumn("label", label) if self.labels is None else members.join(self.labels, "node", "left").withColumn("label", F.coalesce("label", "node"))
+        to = F.min(F.struct(F.xxhash64("node", F.lit(level)).alias("h"), F.col("node").alias("node"), F.col("label").alias("label"))).alias("to")
+        several = own.groupBy("bucket").agg(F.min("label").alias("x"), F.max("label").alias("y"), F.count("*").alias("held"), F.sum("size").alias("shingles"), to).filter("x < y").select("bucket", "held", "shingles", "to")
         return materialise(own.join(several, "bucket"), "mixed")
 
     def _named(self, links: DataFrame) -> DataFrame:
@@ -261,6 +319,9 @@ class Join:
 
     def _merge(self, links: DataFrame) -> None:
         links = materialise(links, "verified")
+        if self.labels is None:
+            self.labels = components(links)
+            return
         if not links.limit(1).count():
             return
         into = components(self._named(links)).select(F.col("node").alias("label"), F.col("label").alias("into"))
@@ -271,11 +332,11 @@ class Join:
     def _across(self, tried: DataFrame) -> DataFrame:
         """The links (a, b) between classes that share a bucket: small buckets in pairs, large ones in blocks."""
         num, den = self.threshold
-        mixed = self._mixed()
+        mixed = self._mixed(self.ends.select("bucket", "node", "size"))
         few = mixed.filter(F.col("held") <= FEW)
         left, right = few.select("bucket", F.col("node").alias("a"), F.col("label").alias("x")), few.select("bucket", F.col("node").alias("b"), F.col("label").alias("y"))
         pairs = left.join(right, "bucket").filter("a < b and x <> y").select("a", "b").distinct().join(tried, ["a", "b"], "left_anti")
-        many = mixed.filter(F.col("held") > FEW).withColumn("blocks", F.ceil(F.col("held") / BLOCK).cast("int"))
+        many = mixed.filter(F.col("held") > FEW).withColumn("blocks", _blocks(F.col("held"), F.col("shingles"))).select("bucket", "node", "label", "blocks")
         dealt = _in_blocks(many, "bucket").join(self.sets, "node")
 
         def run(key, table):
