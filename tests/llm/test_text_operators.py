@@ -286,17 +286,35 @@ def test_secrets(spark):
     assert novel == {texts.index(f'auth_key: "{key}" rest')}  # not the known run of the dictionary, nor outside a context
 
 
+def brute_licenses(text, index, least):
+    """(base places, labels, score) by trying every template at every place."""
+    w, places, labels, score = py_words(text), [], set(), 0.0
+    for label, template, phrase, lead, base in index.templates:
+        for s in range(-lead, len(w) - len(phrase) - lead + 1):
+            if w[s + lead : s + lead + len(phrase)] == phrase:
+                share = sum(0 <= s + j < len(w) and w[s + j] == t for j, t in enumerate(template)) / len(template)
+                if base or share >= least - 1e-9:
+                    labels.add(label)
+                    score = max(score, share)
+                    places += [s] if base else []
+    return sorted(places), sorted(labels), score
+
+
 def test_licenses(spark):
-    texts = [*EDGE, "CC BY-NC. General Public License, lesser general public license", "All rights reserved; ALL RIGHTS RESERVED", "Permission is hereby granted, free of charge, to any person obtaining a copy of this software", "licensed under the Apache License, Version 2.0", "general public", "by cc by cc by"]
+    import random
+
+    rng = random.Random(3)
+    whole = [t for _, t, _ in licenses.TEMPLATES]
+    worn = [" ".join(x if rng.random() > 0.15 else "other" for x in py_words(rng.choice(whole))) for _ in range(40)]
+    texts = [*EDGE, *whole, *worn, "CC BY-NC. General Public License, lesser general public license", "All rights reserved; ALL RIGHTS RESERVED", "we dislike the Apache license", "general public", "by cc by cc by", "the mit license " * 300, "license" * 100_000]
     got = {r.doc_id: r for r in licenses.scan(docs(spark, texts)).collect()}
+    assert len(got) == len(texts)
     for i, t in enumerate(texts):
-        w = py_words(t)
-        places = sorted(p for phrase in licenses.BASE for p in range(len(w)) if w[p : p + len(phrase.split())] == phrase.split())
-        assert (got[i].n_words, got[i].base_places) == (len(w), places)
-        assert got[i].base_labels == sorted({v for k, v in licenses.BASE.items() if f" {k} " in f" {' '.join(w)} "})
-        assert 0 <= got[i].score <= 1 and set(got[i].base_labels) <= set(got[i].labels)
-    assert got[len(EDGE)].labels == ["cc-by", "gpl", "lgpl"]
-    assert got[len(EDGE) + 2].labels == ["mit"] and got[len(EDGE) + 3].labels == ["apache"]
+        places, labels, score = brute_licenses(t, licenses.Index(), licenses.LEAST)
+        assert (got[i].base_places, got[i].labels, got[i].n_words) == (places, labels, len(py_words(t))), t
+        assert got[i].score == pytest.approx(score)
+    assert all(label in got[len(EDGE) + k].labels for k, (label, *_) in enumerate(licenses.TEMPLATES))
+    assert got[texts.index("we dislike the Apache license")].labels == []  # the phrase alone is not enough
 
 
 def test_toxic_examples_that_share_a_phrase_all_count(spark):

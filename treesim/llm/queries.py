@@ -116,23 +116,23 @@ def op10_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
 def _op4_sql() -> str:
     """From the templates: places of phrases by list comparison, shares of template words at those places."""
     quoted = lambda ws: "[" + ", ".join(f"'{w}'" for w in ws) + "]"
-    every = [(label, p.split(), p.split(), 1) for p, label in licenses.BASE.items()] + [(label, t.split(), p.split(), 0) for label, t, p in licenses.TEMPLATES]
-    rows = ", ".join(f"({k}, '{label}', {quoted(t)}, {quoted(p)}, {base}, {licenses._find(t, p)})" for k, (label, t, p, base) in enumerate(every))
+    rows = ", ".join(f"({k}, '{label}', {quoted(t)}, {quoted(p)}, {int(base)}, {lead})" for k, (label, t, p, lead, base) in enumerate(licenses.Index().templates))
     return rf"""
 WITH phrases(k, label, template, phrase, base, lead) AS (VALUES {rows}),
 dw AS (SELECT doc_id, {_SQL_WORDS} AS w FROM documents),
 pos AS (SELECT doc_id, w, unnest(generate_series(1, len(w))) AS p FROM dw),
 places AS (SELECT doc_id, w, p, k, label, template, base, lead FROM pos JOIN phrases ON w[p] = phrase[1] AND list_slice(w, p, p + len(phrase) - 1) = phrase),
 met AS (SELECT doc_id, k, p, len(template) AS n, template[j] = w[p - lead + j - 1] AND p - lead + j - 1 >= 1 AS same FROM (SELECT *, unnest(generate_series(1, len(template))) AS j FROM places)),
-shares AS (SELECT doc_id, max(share) AS score FROM (SELECT doc_id, k, p, sum(coalesce(same, false)::INT) / max(n)::DOUBLE AS share FROM met GROUP BY ALL) GROUP BY doc_id),
+shares AS (SELECT doc_id, k, p, sum(coalesce(same, false)::INT) / max(n)::DOUBLE AS share FROM met GROUP BY ALL),
+kept AS (SELECT places.*, share FROM places JOIN shares USING (doc_id, k, p) WHERE base = 1 OR share >= {licenses.LEAST} - 1e-9),
 sums AS (
   SELECT doc_id, count(*) FILTER (base = 1) AS n_base, min(p - 1) FILTER (base = 1) AS first_word, max(p - 1) FILTER (base = 1) AS last_word,
-         array_to_string(list_sort(list_distinct(list(label) FILTER (base = 1))), ',') AS base_labels, array_to_string(list_sort(list_distinct(list(label))), ',') AS labels
-  FROM places GROUP BY doc_id
+         array_to_string(list_sort(list_distinct(list(label) FILTER (base = 1))), ',') AS base_labels, array_to_string(list_sort(list_distinct(list(label))), ',') AS labels, max(share) AS score
+  FROM kept GROUP BY doc_id
 )
 SELECT dw.doc_id, CAST(len(w) AS BIGINT) AS n_words, coalesce(n_base, 0) AS n_base, CAST(first_word AS BIGINT) AS first_word, CAST(last_word AS BIGINT) AS last_word,
        coalesce(base_labels, '') AS base_labels, coalesce(labels, '') AS labels, coalesce(score, 0.0) AS score
-FROM dw LEFT JOIN sums USING (doc_id) LEFT JOIN shares USING (doc_id)
+FROM dw LEFT JOIN sums USING (doc_id)
 """
 
 
