@@ -1,4 +1,4 @@
-"""Cut a lineage by a table in the folder that driver and executors share."""
+"""Cut a lineage by a table in the folder that driver and executors share, and remove such tables again."""
 
 from __future__ import annotations
 
@@ -7,11 +7,15 @@ import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
+_MADE: list[str] = []
+
 
 def shared_folder(spark: SparkSession) -> str:
-    """spark.checkpoint.dir of the session; a temporary folder is set only where it is unset."""
+    """spark.checkpoint.dir of the session. Only where it is unset and all runs on this machine, a temporary folder is set."""
     found = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
     if not found:
+        if not (spark.sparkContext.master == "local" or spark.sparkContext.master.startswith("local[")):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         found = f"file://{tempfile.mkdtemp(prefix='treesim-')}"
         spark.conf.set("spark.checkpoint.dir", found)
     return found.rstrip("/")
@@ -21,7 +25,28 @@ def materialise(df: DataFrame, name: str) -> DataFrame:
     spark = df.sparkSession
     path = f"{shared_folder(spark)}/treesim/{name}-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    _MADE.append(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out.scratch_path = path
+    return out
+
+
+def mark() -> int:
+    """For ``release``: what is made from now on."""
+    return len(_MADE)
+
+
+def release(spark: SparkSession, since: int, *keep: DataFrame) -> None:
+    """Remove the tables made since a mark, but for those to keep: results must be tables of their own by now."""
+    kept = {getattr(d, "scratch_path", None) for d in keep}
+    for path in [p for p in _MADE[since:] if p not in kept]:
+        _delete(spark, path)
+        _MADE.remove(path)
+
+
+def _delete(spark: SparkSession, path: str) -> None:
+    there = spark._jvm.org.apache.hadoop.fs.Path(path)
+    there.getFileSystem(spark._jsc.hadoopConfiguration()).delete(there, True)
 
 
 def dealt(df: DataFrame, parts: int | None = None) -> DataFrame:
@@ -30,6 +55,6 @@ def dealt(df: DataFrame, parts: int | None = None) -> DataFrame:
 
 
 def clear(spark: SparkSession) -> None:
-    """Remove the scratch tables of this engine from the shared folder; results read from them are gone then."""
-    path = spark._jvm.org.apache.hadoop.fs.Path(f"{shared_folder(spark)}/treesim")
-    path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+    """Remove all scratch tables of this engine from the shared folder; results read from them are gone then."""
+    _delete(spark, f"{shared_folder(spark)}/treesim")
+    _MADE.clear()
