@@ -154,8 +154,11 @@ def brute_url(url):
 
 def test_url_rules(spark):
     urls = [None, "", "no scheme", "http://", "HTTP://WWW.Example.ORG/en/12?x#y", "http://example.org/es/", "https://a.org", "https://a.org/", "x://b.com/de/9", "x://b.com?/de/", "http://xcom/de/", "http://É.com/fr/a#b", "http://a.net/en/1?a=b://c", "http://h?q/p"]
-    d = spark.createDataFrame([(i, u, "clash", "clash") for i, u in enumerate(urls)] + [(0, None, "c", "c")], "page_id long, url string, host string, length string").drop("length")
-    got = url_filter.judge(d).collect()
+    d = spark.createDataFrame([(i, u, "clash", "clash") for i, u in enumerate(urls)] + [(0, None, "c", "c")], "page_id long, url string, host string, length string").withColumns({"tld": F.lit("mine"), "y": F.lit(3), "_url": F.lit("x"), "_row": F.lit("x"), "_p": F.lit(0)})
+    judged = url_filter.judge(d)
+    assert judged.columns == ["page_id", "url", "length", "tld", "y", "_url", "_row", "_p", "host", "path", "rule", "p_block", "verdict"]
+    got = judged.collect()
+    assert all((r.length, r.tld, r.y, r["_url"], r["_p"]) in (("clash", "mine", 3, "x", 0), ("c", "mine", 3, "x", 0)) for r in got)
     assert len(got) == len(urls) + 1
     for r in got:
         host, path, rule, verdict = brute_url(urls[r.page_id])
@@ -164,6 +167,17 @@ def test_url_rules(spark):
     assert url_filter.judge(d.limit(0)).count() == 0
 
 
+def test_url_model_on_held_out_urls(spark):
+    """Rules' verdicts are learned from urls whose id isn't divisible by 3, and told for the others by the model alone."""
+    urls = [f"https://{'shop' if i % 2 else 'news'}{i % 7}.site{i % 5}.com/{'de' if i % 4 < 2 else 'fr'}/{i * 37 % 1000}?q={i}" for i in range(600)]
+    d = spark.createDataFrame(list(enumerate(urls)), "page_id long, url string")
+    hidden = d.filter("page_id % 3 = 0").withColumn("url", F.replace("url", F.lit(".com/"), F.lit(".net/")))  # no rule decides these
+    got = {r.page_id: r for r in url_filter.judge(d.filter("page_id % 3 <> 0").unionByName(hidden)).collect() if r.page_id % 3 == 0}
+    assert all(r.rule is None for r in got.values())
+    right = sum((r.p_block >= 0.5) == ("/de/" in urls[i]) for i, r in got.items())
+    assert right >= 0.95 * len(got)
+
+
 def test_url_model_learns():
     rng = random.Random(3)
     rows = [([rng.randrange(8), rng.randrange(8)], 1.0) for _ in range(400)]

@@ -38,6 +38,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..operators.components import components
+from ..plans.scratch import mark, release
 from .common import UPPER, materialise, spread, without
 
 _TABLE = bytes.maketrans(UPPER.encode(), UPPER.lower().encode())
@@ -270,6 +271,7 @@ class Join:
 
     def __init__(self, docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", n: int = 5, threshold: tuple[int, int] = (4, 5), target: float = 0.99999, small: int = 64, broadcast_ids: int = 200_000):
         num, den = self.threshold = threshold
+        self.begin = mark()
         self.rows = materialise(_features(docs, id_col, text_col, n), "features")
         self.depth = prefix_depth(num / den, target)
         by_set = self.rows.filter("node is not null").groupBy("node").agg(F.min("id").alias("id"), F.count("*").alias("copies"), F.first("size").alias("size"), F.first("labels").alias("labels"))
@@ -372,6 +374,7 @@ class Join:
             counted = counted.union(both.join(other, "other").select("node", "links")).groupBy("node").agg(F.sum("links").alias("links"))
             out = out.join(counted, "node", "left").withColumn("n_links", F.coalesce("links", F.lit(0).cast("long")) + F.col("copies") - 1).drop("links")
         out = materialise(out, "classes")  # as a table, a set with very many copies can be split by the join
+        release(out.sparkSession, self.begin, out, self.rows)
         alone = [F.when(F.col("node").isNull(), F.col("id")).otherwise(F.col("class_id")).alias("class_id")]
         alone += [F.coalesce("n_links", F.lit(0).cast("long")).alias("n_links")] if count_links else []
         return self.rows.select("id", "text_hash", "node").join(out, "node", "left").select("id", "text_hash", *alone)

@@ -1,14 +1,16 @@
 """Secret scan: fixed patterns, and strings in a sensitive context that a primed compressor can't shrink.
 
-The compressor is zstandard, primed with a dictionary of identifiers as they stand in code. A candidate is a
-run of key characters with a digit and a letter, behind a word such as ``key`` or ``bearer``. Its novelty is
+The compressor is zstandard, primed with a dictionary: identifiers as they stand in code, and before them, on request
+(``learned_identifiers``), the most frequent words of the corpus's own identifiers. A candidate is a run of 12 or more
+key characters behind a word such as ``key`` or ``bearer``, on the same line or the next. Its novelty is
 the number of bytes by which it lengthens the compressed text around it, over the bytes that a random string
-of its character classes needs; from ``least`` on it is reported as ``novel``. Spans found by the patterns stay
-whatever their novelty, which is reported beside them.
+of its character classes needs; from ``least`` on it is reported as ``novel``: the compressor alone decides.
+Spans found by the patterns stay whatever their novelty, which is reported beside them.
 
 Defined results: null and empty texts have no spans. Spans are in code points, end exclusive, sorted by start
 and kind. A candidate that overlaps a pattern's span isn't reported again. Texts of any length are scanned
-whole; only the surroundings given to the compressor are bounded. Repeated rows give repeated rows.
+whole; only the surroundings given to the compressor are bounded. Repeated rows give repeated rows. Extra columns of any
+name don't matter. Empty tables give empty results.
 """
 
 from __future__ import annotations
@@ -29,8 +31,8 @@ HEX = re.compile(r"[0-9a-f]{24,}")
 KINDS = ("assign", "access", "hex", "novel")
 LEAST_ASSIGN, LEAST_ACCESS = 6, 20
 
-CONTEXT = re.compile(r"(?:key|auth|bearer|credential|private|session|cookie|signature|pwd|secret|token|passw)[a-z_]{0,12}[\"'\x20:=>(]{1,6}$", re.IGNORECASE | re.ASCII)
-CANDIDATE = re.compile(r"(?<![A-Za-z0-9+/_=-])(?=[A-Za-z+/_=-]*[0-9])(?=[0-9+/_=-]*[A-Za-z])[A-Za-z0-9+/_=-]{16,}")
+CONTEXT = re.compile(r"(?:key|auth|bearer|credential|private|session|cookie|signature|pwd|secret|token|passw)[a-z_]{0,12}[\"'\s:=>(]{1,8}$", re.IGNORECASE | re.ASCII)
+CANDIDATE = re.compile(r"(?<![A-Za-z0-9+/_=-])[A-Za-z0-9+/_=-]{12,}")
 #: Fixed: what the compressor knows beforehand.
 IDENTIFIERS = """
 import return function class public private protected static const string number boolean null undefined true false
@@ -79,15 +81,28 @@ def base_spans(text: str) -> list[tuple[int, int, str]]:
 def spans(text: str, novelty: Novelty, least: float) -> list[tuple[int, int, str, float]]:
     base = base_spans(text)
     out = [(a, b, kind, novelty(text, a, b)) for a, b, kind in base]
+    at, covered = 0, 0  # how many base spans begin before a candidate ends, and how far they reach
     for m in CANDIDATE.finditer(text):
         a, b = m.span()
-        if any(x < b and a < y for x, y, _ in base) or not CONTEXT.search(text[max(0, a - 40) : a]):
+        while at < len(base) and base[at][0] < b:
+            covered = max(covered, base[at][1])
+            at += 1
+        if covered > a or not CONTEXT.search(text[max(0, a - 40) : a]):
             continue
         if (n := novelty(text, a, b)) >= least:
             out.append((a, b, "novel", n))
     return sorted(out, key=lambda s: (s[0], KINDS.index(s[2])))
 
 
+def learned_identifiers(docs: DataFrame, text_col: str = "text", most: int = 2_000) -> str:
+    """A dictionary from the corpus: identifiers (words with an underscore, a dot or an inner capital) by the number of
+    documents they are in, the most frequent last, in front of the fixed ones. ``most`` bounds it."""
+    words = F.array_distinct(F.filter(F.split(F.coalesce(F.col(text_col), F.lit("")), r"[^A-Za-z0-9_.]+"), lambda w: w.rlike(r"^[A-Za-z][A-Za-z0-9]{0,29}([_.][A-Za-z0-9]{1,30}){1,4}$|^[a-z]{1,20}([A-Z][a-z]{1,20}){1,4}$")))
+    counts = docs.select(F.explode(words).alias("w")).groupBy("w").count().filter("count > 1")
+    common = [r["w"] for r in counts.orderBy(F.desc("count"), "w").limit(most).collect()]
+    return "\n".join([" ".join(reversed(common)), IDENTIFIERS])
+
+
 def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", least: float = 0.9, identifiers: str = IDENTIFIERS) -> DataFrame:
     """One row per document: id, spans (start, end, kind, novelty)."""
     kind = pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64()), ("kind", pa.string()), ("novelty", pa.float64())]))

@@ -37,6 +37,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
+from ..plans.scratch import mark, release
 from .common import materialise, spread, unused, words
 
 BLOCK, COMMON, BATCH = 64, 16, 96
@@ -225,7 +226,7 @@ def fit(docs: DataFrame, labels: DataFrame, k: int = 15, sharpness: float = 9.0,
     labels = labels.select(F.col(id_col).alias("id"), F.col(label_col).cast("int").alias("y"))
     known = labels.filter(F.col("y").isNotNull() & F.col("id").isNotNull()).groupBy("id").agg(F.max("y").alias("y"))
     chosen = known.orderBy(F.xxhash64("id"), "id").limit(max_examples)
-    spark = docs.sparkSession
+    spark, begin = docs.sparkSession, mark()
     picked = F.broadcast(spark.createDataFrame(chosen.toPandas(), chosen.schema))  # at most max_examples rows
     texts = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"))
     rows = materialise(texts.join(picked, "id").select("id", "y", words(F.col("text")).alias("w")), "examples")
@@ -244,6 +245,7 @@ def fit(docs: DataFrame, labels: DataFrame, k: int = 15, sharpness: float = 9.0,
         counted.append((i, y, *np.unique(hashes.values.to_numpy(zero_copy_only=False), return_counts=True)))
     del got
     pair = rows.select(F.explode(F.array_distinct(F.arrays_zip("hashes", "w"))).alias("x")).select("x.hashes", "x.w").distinct().toArrow()
+    release(spark, begin)
     spelled = dict(zip(pair.column("hashes").to_pylist(), pair.column("w").to_pylist(), strict=True))
     return Model(counted, _document_counts(docs, sorted(spelled), text_col), docs.count(), k, sharpness, spelled)
 

@@ -11,7 +11,8 @@ suffix tables, the counts and what is broadcast.
 
 Defined results: null URLs and URLs without ``://`` have an empty host and path, fit no rule and are judged by
 the model as an empty URL. With no labelled URL, or of one verdict only, the model gives that share of blocked
-(allow without any). Repeated rows give repeated rows.
+(allow without any). Repeated rows give repeated rows, URLs of any length are read whole. Columns of any name are kept;
+columns named as those that ``judge`` makes give way to them. Empty tables give empty results.
 """
 
 from __future__ import annotations
@@ -22,12 +23,13 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import lower_ascii, materialise
+from .common import lower_ascii, materialise, unused
 
 #: Fixed values: (verdict, host, path).
 RULES = [("allow", "org", "/"), ("block", "example.org", "/es/"), ("block", "example.org", "/en/1"), ("allow", "com", "/fr/"), ("block", "com", "/de/")]
 STATS = ("tld", "domain", "first")
 NUMBERS = ("length", "depth", "digits", "entropy", "params", "hyphens", "labels")
+MADE = ("host", "path", "rule", "p_block", "verdict")
 SMOOTH = 5.0
 
 
@@ -127,10 +129,11 @@ def boost(counts: list[tuple[list[int], float, float]], bins: int, trees: int =
 
 
 def judge(pages: DataFrame, url_col: str = "url", rules=RULES, max_examples: int = 20_000, bins: int = 16, **options) -> DataFrame:
-    """The columns of pages with host, path, rule, p_block (the model's), verdict."""
-    d = featured(pages.select(*[F.col(f"`{c}`") for c in pages.columns]), url_col, rules)
-    keys = F.xxhash64(url_col)
-    labelled = d.filter(F.col("_by_rule").isNotNull()).select(*NUMBERS, *STATS, (F.col("_by_rule") == "block").cast("double").alias("y"), keys.alias("k"), F.col(url_col).alias("u"))
+    """The columns of pages with host, path, rule, p_block (the model's), verdict; these five take the place of columns of their name."""
+    own, whole = [c for c in pages.columns if c not in MADE], unused("_row", pages)
+    rows = pages.select(F.col(f"`{url_col}`").alias("_url"), F.struct(*[F.col(f"`{c}`").alias(c) for c in own]).alias(whole))
+    d = featured(rows, "_url", rules)
+    labelled = d.filter(F.col("_by_rule").isNotNull()).select(*NUMBERS, *STATS, (F.col("_by_rule") == "block").cast("double").alias("y"), F.xxhash64("_url").alias("k"), F.col("_url").alias("u"))
     sample = materialise(labelled.orderBy("k", "u").limit(max_examples), "labelled")
     shares = {}
     for s in STATS:  # at most max_examples rows each, as is the sample
@@ -159,5 +162,4 @@ def judge(pages: DataFrame, url_col: str = "url", rules=RULES, max_examples: int
     log_odds = reduce(lambda a, b: a + b, map(column, trees), F.lit(first))
     out = joined(d).withColumn("_p", F.round(1 / (1 + F.exp(-log_odds)), 6))
     model = F.when(F.col("_p") >= 0.5, "block").otherwise("allow")
-    own = [c for c in pages.columns if c not in ("host", "path", "rule", "p_block", "verdict")]
-    return out.select(*[F.col(f"`{c}`") for c in own], F.col("_host").alias("host"), F.col("_path").alias("path"), F.col("_rule").alias("rule"), F.col("_p").alias("p_block"), F.coalesce("_by_rule", model).alias("verdict"))
+    return out.select(*[F.col(whole)[c].alias(c) for c in own], F.col("_host").alias("host"), F.col("_path").alias("path"), F.col("_rule").alias("rule"), F.col("_p").alias("p_block"), F.coalesce("_by_rule", model).alias("verdict"))
