@@ -15,6 +15,7 @@ from pyspark.sql import functions as F
 from treesim.llm import decontaminate, exact_dedup, near_duplicates, sentence_pieces, toxicity
 from treesim.llm.common import materialise, table, text_hash, without
 from treesim.llm.queries import held_out
+from treesim.plans.scratch import mark, release
 
 REJECTED_FROM = 0.7
 
@@ -57,5 +58,7 @@ ORACLE_SQL = None
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     for name, stage in STAGES:
+        begin = mark()
         docs = materialise(stage(spark, docs, sf_dir), f"stage-{name}")
+        release(spark, begin, docs)  # what only this stage needed
     return docs
