@@ -233,9 +233,10 @@ def fit(docs: DataFrame, labels: DataFrame, k: int = 15, sharpness: float = 9.0,
     rows = rows.select("id", "y", "w", F.xxhash64("id").alias("h"), F.sha2(F.array_join("w", " "), 256).alias("copy"))
     once = F.when(F.col("y") == 1, F.col("copy")).otherwise(F.concat_ws(" ", F.col("id").cast("string"), "copy"))  # copies of a toxic text count once
     rows = rows.withColumn("nth", F.row_number().over(W.partitionBy(once).orderBy("id"))).filter("nth = 1")
-    rows = rows.orderBy("h", "id", "copy").limit(max_examples).withColumn("n", F.size(F.array_distinct("w")).cast("long"))
-    upto = W.orderBy("h", "id", "copy").rowsBetween(W.unboundedPreceding, 0)  # at most max_examples rows
-    rows = rows.withColumns({"place": F.row_number().over(upto), "words": F.sum("n").over(upto)}).filter((F.col("words") <= max_words) | (F.col("place") == 1))
+    slim = rows.select("h", "id", "copy", F.size(F.array_distinct("w")).cast("long").alias("n")).orderBy("h", "id", "copy").limit(max_examples)
+    upto = W.orderBy("h", "id", "copy").rowsBetween(W.unboundedPreceding, 0)  # at most max_examples slim rows
+    slim = slim.withColumns({"place": F.row_number().over(upto), "words": F.sum("n").over(upto)}).filter((F.col("words") <= max_words) | (F.col("place") == 1))
+    rows = rows.join(F.broadcast(slim.select("id", "copy")), ["id", "copy"], "left_semi")
     rows = rows.select("id", "y", "w", F.transform("w", lambda x: F.xxhash64(x)).alias("hashes"))
     got = rows.select("id", "y", "hashes").toArrow()
     if not got.num_rows:
@@ -263,6 +264,15 @@ def _hashes(text_col: str):
     return F.transform(words(F.col(f"`{text_col}`")), lambda w: F.xxhash64(w))
 
 
+def _slices(offsets: np.ndarray, most: int = 250_000) -> Iterator[tuple[int, int]]:
+    """Runs of texts with about so many words together, as bounds."""
+    a = 0
+    while a < len(offsets) - 1:
+        b = max(a + 1, int(np.searchsorted(offsets, offsets[a] + most, side="right")) - 1)
+        yield a, b
+        a = b
+
+
 def score(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row per document: its columns but the text, score, neighbours, nearest ids with cosines, and the words that count most."""
     shared = docs.sparkSession.sparkContext.broadcast(model)
@@ -277,7 +287,10 @@ def score(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str =
         for batch in it:
             lists = batch.column(len(rest))
             flat, offsets = lists.flatten(), np.concatenate([[0], np.cumsum(np.asarray(lists.value_lengths().fill_null(0)))])
-            cols = list(zip(*m.scores(np.asarray(flat), offsets), strict=True)) or [[]] * 5
+            got, flat = [], np.asarray(flat)
+            for a, b in _slices(offsets):
+                got += m.scores(flat[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a])
+            cols = list(zip(*got, strict=True)) or [[]] * 5
             types = (pa.float64(), pa.int32(), pa.list_(batch.schema.field(rest.index(id_col)).type), pa.list_(pa.float64()), pa.list_(pa.string()))
             new = [pa.array(list(c), t) for c, t in zip(cols, types, strict=True)]
             yield pa.RecordBatch.from_arrays([*batch.columns[:-1], *new], names=[*rest, *MADE])
