@@ -54,7 +54,7 @@ def test_exact_dedup_rounds_and_repeats(spark):
 def test_runs_are_merged_in_rounds(spark):
     """Digests that look alike in their first bytes, checks that disagree, many runs, batches of a few rows."""
     rows = [(r, bytes([d % 3] * 31 + [d]), ((r * 7 + d) % 11, r), 1, (1, d if r != 5 or d != 4 else 99)) for r in range(37) for d in range(9) for _ in range(1 + (d == 2) * 5)]
-    frame = spark.createDataFrame(rows, "run long, digest binary, best struct<fewer:int,id:int>, copies long, lo struct<bytes:int,hash:bigint>").withColumn("hi", F.col("lo")).repartition(5)
+    frame = spark.createDataFrame(rows, "run long, digest binary, best struct<fewer:int,id:int>, copies long, lo struct<bytes:int,hash:bigint>").withColumns({"hi": F.col("lo"), "copies": F.lit(1).cast("long")}).repartition(5)
     spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", 7)
     try:
         for fan_in in (2, 8):

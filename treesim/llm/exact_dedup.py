@@ -62,7 +62,7 @@ def _fold(entries: DataFrame) -> DataFrame:
         for batch in it:
             if not batch.num_rows:
                 continue
-            table = pa.Table.from_batches([batch])
+            table = pa.Table.from_arrays(batch.columns, names=batch.schema.names)  # columns may be null or not, all alike
             if waiting is not None:
                 table = pa.concat_tables([waiting, table]).combine_chunks()
             whole = _fold_table(table)
