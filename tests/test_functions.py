@@ -3,7 +3,9 @@
 import pytest
 
 from treesim.functions import matching
+from treesim.functions import ted as distances
 from treesim.functions.branches import factor
+from treesim.functions.encode import shape
 from treesim.functions.ted import edit_distance
 from treesim.sources import synthetic
 from treesim.sources.markup import parse_brackets, parse_html, parse_xml, to_brackets
@@ -145,3 +147,40 @@ def test_markup():
     assert parse_html("<p>text", text=True)[0] == ["#doc", "p", "#text0"]
     assert parse_xml("<a><b/><c><d/></c></a>") == (["a", "b", "c", "d"], [0, 1, 1, 2])
     assert parse_xml("<a>") == (["#error"], [0])
+
+
+def test_distances_in_batches():
+    """Many pairs at once, with any costs and limits, equal one pair at a time."""
+    import random
+
+    rng = random.Random(12)
+    trees = []
+    for _ in range(45):
+        depths = [0]
+        for _ in range(rng.randint(0, 11)):
+            depths.append(rng.randint(1, depths[-1] + 1))
+        row = shape(0, [rng.choice("abc") for _ in depths], depths)
+        trees.append((row[2], row[4], row[5]))
+    pairs = [(a, b) for a in trees for b in trees[:30]]
+    for costs in ((1, 1, 1), (3, 1, 2), (1, 2, 2)):
+        limits = [rng.choice([None, 0, 3, 8]) for _ in pairs]
+        want = [distances.edit_distance(a, b, m, costs) for (a, b), m in zip(pairs, limits, strict=True)]
+        assert distances.edit_distances(pairs, costs, limits).tolist() == want
+        assert distances.edit_distances([(b, a) for a, b in pairs[:200]], costs).tolist() == [distances.edit_distance(b, a, None, costs) for a, b in pairs[:200]]
+    assert len(distances.edit_distances([])) == 0
+
+
+def test_mix_of_operations_bounds_the_bag_distance():
+    """A relabelled node changes the bag by 4 at most, an inserted or deleted one by 5."""
+    import random
+    from collections import Counter
+
+    from treesim.sources.synthetic import Shape, flatten, mutate, seed_tree
+
+    rng = random.Random(3)
+    for _ in range(150):
+        s = Shape(size=16, labels=3, decay=0.15)
+        tree = seed_tree(s, rng)
+        other, log = mutate(tree, s, rng)
+        bags = [Counter(tuple(b) for b, *_ in brute.positioned(shape(0, *flatten(t)), 2)) for t in (tree, other)]
+        assert sum(((bags[0] - bags[1]) + (bags[1] - bags[0])).values()) <= sum(4 if op == "relabel" else 5 for op in log)

@@ -77,9 +77,13 @@ def test_range_is_complete(synthetic, asked, bound, tau):
 @pytest.mark.parametrize("bound", ["optimistic", "branch", "histogram", "size", "none"])
 def test_knn_is_complete(synthetic, asked, bound):
     for k in (1, 7):
-        answers, found, _ = search.knn_rounds(asked, synthetic, k, bound)
+        answers, done = search.knn_rounds(asked, synthetic, k, bound)
+        found = search.bounds_of(asked, synthetic, bound)
         assert rows(answers.select("query_id", "tree_id", "dist", "rank")) == rows(search.sequential_knn(asked, synthetic, k).select("query_id", "tree_id", "dist", "rank"))
-        assert all(r.accessed >= k for r in search.knn_accessed(found, answers).collect())
+        accessed = {r.query_id: r.accessed for r in search.knn_accessed(found, answers).collect()}
+        assert all(a >= k for a in accessed.values())
+        if bound != "optimistic":  # which is only worked out where cheaper bounds leave a pair
+            assert all(r.c >= accessed[r.query_id] for r in done.groupBy("query_id").agg(F.count("*").alias("c")).collect())
 
 
 def test_knn_with_few_trees(synthetic, asked):
@@ -245,6 +249,8 @@ def test_plans(spark, synthetic, asked, small, tmp_path):
     narrow = cascade.plan_text(bounds.pairs(stored.filter("n between 5 and 7").select("tree_id", "n"), stored.select("tree_id", "n"), 2))
     assert "PushedFilters: [IsNotNull(n), GreaterThanOrEqual(n,5), LessThanOrEqual(n,7)]" in narrow and "label" not in narrow
     assert "WindowGroupLimit" in cascade.plan_text(search.knn_search(asked.limit(2), synthetic, 2))
+    rounds = search.knn_rounds(asked.limit(2), synthetic, 2, "branch")[1]
+    assert rounds.count() < 2 * 80 // 2  # bounds of all pairs are written nowhere
     scan = cascade.plan_text(tables.order_trees(spark, small, 1))
     assert "l_comment" not in scan and "o_custkey" not in scan
 

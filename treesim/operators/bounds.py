@@ -132,16 +132,12 @@ def traversal_bound(tau: int | None = None) -> Column:
 
 
 def edit_distance(limit: Column | int | None = None, costs: tuple[int, int, int] = (1, 1, 1)) -> Column:
-    """Exact; beyond the limit it is limit + 1. Pairs that repeat in a batch are worked on once."""
+    """Exact, a batch of pairs at once; beyond the limit it is limit + 1."""
 
     def run(l1: pa.Array, s1: pa.Array, d1: pa.Array, l2: pa.Array, s2: pa.Array, d2: pa.Array, most: pa.Array) -> pa.Array:
-        out, seen = [], {}
-        for a, b, c, d, e, f, m in zip(*(x.to_pylist() for x in (l1, s1, d1, l2, s2, d2, most)), strict=True):
-            key = (tuple(a), tuple(b), tuple(d), tuple(e), m)
-            if key not in seen:
-                seen[key] = ted.edit_distance((a, b, c), (d, e, f), None if m is None or m < 0 else m, costs)
-            out.append(seen[key])
-        return pa.array(out, pa.int32())
+        rows = list(zip(*(x.to_pylist() for x in (l1, s1, d1, l2, s2, d2)), strict=True))
+        limits = [None if m is None or m < 0 else m for m in most.to_pylist()]
+        return pa.array(ted.edit_distances([(r[:3], r[3:]) for r in rows], costs, limits), pa.int32())
 
     most = limit if isinstance(limit, Column) else F.lit(-1 if limit is None else limit).cast("int")
     return F.arrow_udf(run, "int")("q.label", "q.size", "q.depth", "t.label", "t.size", "t.depth", most.cast("int"))

@@ -2,8 +2,10 @@
 
 A range query is a cascade: size gap in the join condition, bag distance natively, the positional test on
 Arrow batches, and the exact distance, stopped at tau, for what is left, dealt out anew since pairs differ in cost.
-k nearest takes two rounds: the k * ahead trees with the smallest bounds give a radius that the answer can't
-exceed, and every other tree with a bound up to it is verified, cheaper bounds first. No answer is lost, as bounds never exceed distances.
+k nearest takes three passes over the bounds, which are never written out. The first counts trees by query and bound; the
+k-th smallest bound of a query is one that the k-th smallest distance can't be below, so that every tree with a bound
+up to it has to be verified by any search. These give a radius that the answer can't exceed, and every other tree with a bound
+up to the radius is verified, cheaper bounds first. No answer is lost, as bounds never exceed distances.
 """
 
 from __future__ import annotations
@@ -48,45 +50,41 @@ def bounds_of(queries: DataFrame, trees: DataFrame, bound: str = "optimistic", q
     return pairs(queries, trees).select(*_ids(), bound_column(bound, q, mode).alias("bound"))
 
 
-def _joined(ids: DataFrame, queries: DataFrame, trees: DataFrame, limit: bool = False) -> DataFrame:
-    q = F.broadcast(queries.select(F.col("tree_id").alias("query_id"), F.struct(*queries.columns).alias("q")))
-    t = trees.select("tree_id", F.struct(*trees.columns).alias("t"))
-    return t.join(ids, "tree_id").join(q, "query_id")
-
-
-def knn_rounds(queries: DataFrame, trees: DataFrame, k: int, bound: str = "optimistic", q: int = 2, mode: str = "relaxed", ahead: int = 2) -> tuple[DataFrame, DataFrame, DataFrame]:
-    """(answers, bounds, verified): answers have query_id, tree_id, dist, rank; ties go to the smaller tree_id.
+def knn_rounds(queries: DataFrame, trees: DataFrame, k: int, bound: str = "optimistic", q: int = 2, mode: str = "relaxed") -> tuple[DataFrame, DataFrame]:
+    """(answers, verified): answers have query_id, tree_id, dist, rank; ties go to the smaller tree_id.
 
     With the optimistic bound, all pairs get the larger of size gap and bag bound, which stay in the JVM; the
-    optimistic one is worked out only for pairs that these leave within the radius. Blocks of queries have their rounds
-    one after the other."""
+    optimistic one is worked out only for pairs that these leave within the radius. Only counts by query and bound, and the
+    pairs to be verified, leave a task; what is broadcast is a block of queries. Blocks have their rounds one after the other."""
     blocks = query_blocks(queries)
     if len(blocks) > 1:
-        rounds = [knn_rounds(b, trees, k, bound, q, mode, ahead) for b in blocks]
+        rounds = [knn_rounds(b, trees, k, bound, q, mode) for b in blocks]
         return tuple(reduce(DataFrame.unionByName, frames) for frames in zip(*rounds, strict=True))
-    if bound == "optimistic":
-        cheap = pairs(queries, trees).select(*_ids(), F.greatest(bound_column("size"), bound_column("branch", q)).alias("bound"))
-    else:
-        cheap = bounds_of(queries, trees, bound, q, mode)
-    bounds = materialise(cheap, "bounds")
-    place = W.partitionBy("query_id").orderBy("bound", "tree_id")
-    heads = bounds.withColumn("place", F.row_number().over(place)).filter(F.col("place") <= k * ahead).select("query_id", "tree_id")
-    first = materialise(verified(_joined(heads, queries, trees)), "first")
+    cheap = F.greatest(bound_column("size"), bound_column("branch", q)) if bound == "optimistic" else bound_column(bound, q, mode)
+    by_bound = pairs(queries, trees).groupBy(F.col("q.tree_id").alias("query_id"), cheap.alias("bound")).agg(F.count("*").alias("c"))
+    upto = F.sum("c").over(W.partitionBy("query_id").orderBy("bound"))
+    least = by_bound.withColumn("upto", upto).groupBy("query_id").agg(F.coalesce(F.min(F.when(F.col("upto") >= k, F.col("bound"))), F.max("bound")).alias("least"))
+    least = materialise(least, "least")
+
+    def within(asked: DataFrame, high: str) -> DataFrame:
+        """Pairs whose cheap bound is at most ``high`` and, where given, above ``least``; asked: query_id and these."""
+        some = queries.join(F.broadcast(asked), queries["tree_id"] == F.col("query_id")).drop("query_id")
+        return pairs(some, trees).withColumn("_cheap", cheap).filter(F.col("_cheap") <= F.col(f"q.{high}"))
+
+    first = materialise(verified(within(least, "least")), "first")
     by_dist = W.partitionBy("query_id").orderBy("dist", "tree_id")
     radius = first.withColumn("rank", F.row_number().over(by_dist)).filter(F.col("rank") == k).select("query_id", F.col("dist").alias("radius"))
-    rest = bounds.join(F.broadcast(radius), "query_id").filter(F.col("bound") <= F.col("radius"))
-    rest = rest.join(first.select("query_id", "tree_id"), ["query_id", "tree_id"], "left_anti").select("query_id", "tree_id", "radius")
-    near = _joined(rest, queries, trees)
+    near = within(least.join(radius, "query_id"), "radius").filter(F.col("_cheap") > F.col("q.least"))
     if bound == "optimistic":
-        near = near.filter(bound_column(bound, q, mode) <= F.col("radius"))
-    second = materialise(verified(near, F.col("radius")), "second")
+        near = near.filter(bound_column(bound, q, mode) <= F.col("q.radius"))
+    second = materialise(verified(near, F.col("q.radius")), "second")
     done = first.unionByName(second)
     answers = done.withColumn("rank", F.row_number().over(by_dist)).filter(F.col("rank") <= k)
-    return answers, bounds, done
+    return answers, done
 
 
-def knn_search(queries: DataFrame, trees: DataFrame, k: int, bound: str = "optimistic", q: int = 2, mode: str = "relaxed", ahead: int = 2) -> DataFrame:
-    return knn_rounds(queries, trees, k, bound, q, mode, ahead)[0]
+def knn_search(queries: DataFrame, trees: DataFrame, k: int, bound: str = "optimistic", q: int = 2, mode: str = "relaxed") -> DataFrame:
+    return knn_rounds(queries, trees, k, bound, q, mode)[0]
 
 
 def knn_accessed(bounds: DataFrame, answers: DataFrame) -> DataFrame:
