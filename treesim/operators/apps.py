@@ -6,8 +6,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
+from ..plans.scratch import materialise
 from .components import components
-from .join import self_join
+from .join import representatives, self_join
 from .search import knn_search
 
 
@@ -25,9 +26,22 @@ def cluster(links: DataFrame) -> DataFrame:
 
 
 def deduplicate(trees: DataFrame, tau: int, q: int = 2) -> DataFrame:
-    """The tree with the smallest id of each group linked by distances up to tau, and all trees without links."""
-    groups = cluster(self_join(trees, tau, q))
-    return trees.join(groups.filter("tree_id <> cluster").select("tree_id"), "tree_id", "left_anti")
+    """The tree with the smallest id of each group linked by distances up to tau, and all trees without links.
+
+    Groups are made of kinds of equal trees, whose representatives have the smallest id; pairs of copies are never made."""
+    reps, _ = representatives(trees)
+    reps = materialise(reps, "kinds")
+    groups = cluster(self_join(reps, tau, q, expand=False))
+    kept = reps.select("tree_id").join(groups.filter("tree_id <> cluster").select("tree_id"), "tree_id", "left_anti")
+    return trees.join(kept, "tree_id", "left_semi")
+
+
+def groups_of(trees: DataFrame, tau: int, q: int = 2) -> DataFrame:
+    """tree_id, cluster (the smallest id of its group) of every tree."""
+    reps, members = representatives(trees)
+    members = materialise(members, "members")
+    groups = cluster(self_join(reps, tau, q, expand=False)).toDF("rep", "cluster")
+    return members.join(groups, "rep", "left").select("tree_id", F.coalesce("cluster", "rep").alias("cluster"))
 
 
 def l1_knn(vectors: DataFrame, queries: DataFrame, k: int, id_col: str = "vec_id", vec_col: str = "embedding") -> DataFrame:

@@ -10,7 +10,6 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql import Window as W
 
 from ..functions.branches import factor
 from ..plans.scratch import dealt, materialise
@@ -27,46 +26,63 @@ def representatives(trees: DataFrame) -> tuple[DataFrame, DataFrame]:
 
 
 def prefix_tokens(trees: DataFrame, tau: int, q: int, counts: DataFrame | None = None) -> DataFrame:
-    """tree_id, n, tok: the rarest tokens of each tree, by their number of trees."""
-    rows = trees.select("tree_id", "n", F.explode("tok").alias("tok"))
-    counts = counts if counts is not None else rows.groupBy("tok").agg(F.count("*").alias("df"))
-    rarest = W.partitionBy("tree_id").orderBy("df", "tok")
+    """tree_id, n, all, prefix: a tree's tokens, and the rarest of them by their number of trees, rarest first."""
+    rows = trees.select("tree_id", "n", F.explode("tok").alias("t"))
+    counts = counts if counts is not None else rows.groupBy("t").agg(F.count("*").alias("df"))
     length = (factor(q) + 1) * tau // 2 + 1
-    return rows.join(counts, "tok").withColumn("place", F.row_number().over(rarest)).filter(F.col("place") <= length).select("tree_id", "n", "tok")
+    ranked = rows.join(counts, "t").groupBy("tree_id", "n").agg(F.array_sort(F.collect_list(F.struct("df", "t"))).alias("r"))
+    return ranked.select("tree_id", "n", F.transform("r", lambda x: x["t"]).alias("all"), F.slice(F.transform("r", lambda x: x["t"]), 1, length).alias("prefix"))
 
 
 def candidate_ids(trees: DataFrame, tau: int, q: int = 2) -> DataFrame:
-    """a < b: pairs of trees that may be within tau."""
-    p = prefix_tokens(trees, tau, q)
-    a, b = p.toDF("a", "n_a", "tok"), p.toDF("b", "n_b", "tok")
-    met = a.join(b, "tok").filter((F.col("a") < F.col("b")) & (F.abs(F.col("n_a") - F.col("n_b")) <= tau)).select("a", "b")
-    small = trees.filter(F.col("n") <= factor(q) * tau).select("tree_id", "n")
-    sizes = small.select(F.col("tree_id").alias("a"), F.col("n").alias("n_a"), F.explode(F.sequence(F.col("n") - tau, F.col("n") + tau)).alias("n_b"))
-    tiny = sizes.join(small.toDF("b", "n_b"), "n_b").filter((F.col("a") < F.col("b")) & (F.col("n_a") + F.col("n_b") <= factor(q) * tau)).select("a", "b")
-    return met.union(tiny).distinct()
+    """a < b: pairs of trees that may be within tau, by their bags.
 
+    Prefixes meet by token and size. A pair comes out where its first common token is, so it comes once, and only if the whole
+    bags are near enough, which the rows bring along: what leaves the join is no more than what the bag bound leaves."""
+    p = materialise(prefix_tokens(trees, tau, q), "prefixes")
+    most = factor(q) * tau
+    a = p.select(F.col("tree_id").alias("a"), F.col("n").alias("n_a"), F.col("all").alias("all_a"), F.col("prefix").alias("prefix_a"), F.explode("prefix").alias("t"))
+    a = a.withColumn("n_b", F.explode(F.sequence(F.greatest(F.col("n_a") - tau, F.lit(1)), F.col("n_a") + tau)))
+    b = p.select(F.col("tree_id").alias("b"), F.col("n").alias("n_b"), F.col("all").alias("all_b"), F.col("prefix").alias("prefix_b"), F.explode("prefix").alias("t"))
+    first = F.get(F.array_intersect("prefix_a", "prefix_b"), F.lit(0)) == F.col("t")
+    near = F.col("n_a") + F.col("n_b") - 2 * F.size(F.array_intersect("all_a", "all_b")) <= most
+    met = a.join(b, ["t", "n_b"]).filter((F.col("a") < F.col("b")) & first & near).select("a", "b", "n_a", "n_b")
+    small = trees.filter(F.col("n") <= most).select("tree_id", "n")
+    sizes = small.select(F.col("tree_id").alias("a"), F.col("n").alias("n_a"), F.explode(F.sequence(F.greatest(F.col("n") - tau, F.lit(1)), F.col("n") + tau)).alias("n_b"))
+    tiny = sizes.join(small.toDF("b", "n_b"), "n_b").filter((F.col("a") < F.col("b")) & (F.col("n_a") + F.col("n_b") <= most)).select("a", "b")
+    return met.filter(F.col("n_a") + F.col("n_b") > most).select("a", "b").union(tiny)
 
-def self_join(trees: DataFrame, tau: int, q: int = 2, expand: bool = True) -> DataFrame:
-    """trees: with vectors. a < b and dist of all pairs within tau; without ``expand`` of representatives only."""
+
+def self_join(trees: DataFrame, tau: int, q: int = 2, expand: bool = True, across: str | None = None) -> DataFrame:
+    """trees: with vectors. a < b and dist of all pairs within tau; without ``expand`` of representatives only.
+    across: a boolean column of trees; then only pairs of trees that differ in it, and pairs inside a side aren't verified."""
     reps, members = representatives(trees)
     reps = materialise(dealt(reps), "reps")
     ids = candidate_ids(reps, tau, q)
+    if across:
+        marked = members.join(trees.select("tree_id", across), "tree_id")
+        members = materialise(marked, "members")
+        sides = members.groupBy("rep").agg(F.min(across).alias("low"), F.max(across).alias("high"))
+        one, two = sides.toDF("a", "low_a", "high_a"), sides.toDF("b", "low_b", "high_b")
+        ids = ids.join(one, "a").join(two, "b").filter("low_a <> high_b or high_a <> low_b").select("a", "b")
     side = lambda name: reps.select(F.col("tree_id").alias("a" if name == "q" else "b"), F.struct(*reps.columns).alias(name))
     both = ids.join(side("q"), "a").join(side("t"), "b").filter(branch_distance() <= factor(q) * tau)
     both = both.filter(positional_distance(tau) <= factor(q) * tau)
     close = dealt(both).select("a", "b", edit_distance(tau).alias("dist")).filter(F.col("dist") <= tau)
     if not expand:
         return close
-    a, b = members.toDF("x", "a"), members.toDF("y", "b")
-    across = close.join(a, "a").join(b, "b").select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b"), "dist")
-    same = members.toDF("a", "r").join(members.toDF("b", "r"), "r").filter("a < b").select("a", "b", F.lit(0).alias("dist"))
-    return across.union(same)
+    side_of = [across] if across else []
+    a = members.select(F.col("tree_id").alias("x"), F.col("rep").alias("a"), *[F.col(c).alias("s") for c in side_of])
+    b = members.select(F.col("tree_id").alias("y"), F.col("rep").alias("b"), *[F.col(c).alias("z") for c in side_of])
+    other = F.col("s") != F.col("z") if across else F.lit(True)
+    pairs = close.join(a, "a").join(b, "b").filter(other).select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b"), "dist")
+    same = a.join(b, F.col("a") == F.col("b")).filter(F.col("x") < F.col("y")).filter(other).select(F.col("x").alias("a"), F.col("y").alias("b"), F.lit(0).alias("dist"))
+    return pairs.union(same)
 
 
 def similarity_join(left: DataFrame, right: DataFrame, tau: int, q: int = 2) -> DataFrame:
     """left_id, right_id, dist of pairs of two sets within tau; ids are told apart by a mark."""
-    both = left.withColumn("tree_id", F.col("tree_id") * 2).unionByName(right.withColumn("tree_id", F.col("tree_id") * 2 + 1))
-    found = self_join(both, tau, q).filter(F.col("a") % 2 != F.col("b") % 2)
-    even = lambda x, y: F.when(F.col(x) % 2 == 0, F.col(x)).otherwise(F.col(y))
-    odd = lambda x, y: F.when(F.col(x) % 2 == 1, F.col(x)).otherwise(F.col(y))
-    return found.select((even("a", "b") / 2).cast("long").alias("left_id"), ((odd("a", "b") - 1) / 2).cast("long").alias("right_id"), "dist")
+    marked = lambda d, odd: d.withColumns({"tree_id": F.col("tree_id") * 2 + int(odd), "_odd": F.lit(odd)})
+    found = self_join(marked(left, False).unionByName(marked(right, True)), tau, q, across="_odd")
+    even, odd = (F.when(F.col("a") % 2 == bit, F.col("a")).otherwise(F.col("b")) for bit in (0, 1))
+    return found.select((even / 2).cast("long").alias("left_id"), ((odd - 1) / 2).cast("long").alias("right_id"), "dist")

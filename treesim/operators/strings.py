@@ -8,6 +8,9 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import Window as W
+
+from ..plans.scratch import materialise
 
 PAD = "\u0001"
 
@@ -23,21 +26,30 @@ def grams(df: DataFrame, id_col: str, text_col: str, q: int) -> DataFrame:
 def qgram_candidates(df: DataFrame, id_col: str, text_col: str, k: int, q: int = 2, positional: bool = False) -> DataFrame:
     """a < b and common: pairs of strings that share enough grams to be within k edits.
 
-    Occurrences of a gram are numbered, so the join counts the overlap of bags; the positional rule, which may pair
-    other occurrences, keeps a gram of a if any gram of b is near enough. Pairs so short that they need share no
-    gram aren't found by a join on grams; ``short_pairs`` has them.
+    Occurrences of a gram are numbered, so common grams are the overlap of bags. k edits touch k * q grams at most, so that the
+    k * q + 1 rarest of one string meet those of the other; strings meet by these and by length, a pair where its first
+    common one is, and whole bags are compared at once. The positional rule then counts grams of a that b has at
+    most k places away. Pairs so short that they need share no gram aren't found by a join on grams;
+    ``short_pairs`` has them.
     """
     g = grams(df, id_col, text_col, q)
+    nth = F.row_number().over(W.partitionBy("id", "gram").orderBy("pos"))
+    rows = g.withColumn("t", F.xxhash64("gram", nth))
+    counts = rows.groupBy("t").agg(F.count("*").alias("df"))
+    ranked = rows.join(counts, "t").groupBy("id", "len").agg(F.array_sort(F.collect_list(F.struct("df", "t", "pos", "gram"))).alias("r"))
+    tokens = F.transform("r", lambda x: x["t"])
+    p = materialise(ranked.select("id", "len", tokens.alias("all"), F.slice(tokens, 1, k * q + 1).alias("prefix"), F.transform("r", lambda x: F.struct(x["gram"].alias("g"), x["pos"].alias("p"))).alias("at")), "grams")
+    a = p.select(F.col("id").alias("a"), F.col("len").alias("len_a"), F.col("all").alias("all_a"), F.col("prefix").alias("prefix_a"), F.col("at").alias("at_a"), F.explode("prefix").alias("t"))
+    a = a.withColumn("len_b", F.explode(F.sequence(F.greatest(F.col("len_a") - k, F.lit(1)), F.col("len_a") + k)))
+    b = p.select(F.col("id").alias("b"), F.col("len").alias("len_b"), F.col("all").alias("all_b"), F.col("prefix").alias("prefix_b"), F.col("at").alias("at_b"), F.explode("prefix").alias("t"))
+    first = F.get(F.array_intersect("prefix_a", "prefix_b"), F.lit(0)) == F.col("t")
     least = F.greatest("len_a", "len_b") - (k - 1) * q - 1
+    common = F.size(F.array_intersect("all_a", "all_b"))
+    met = a.join(b, ["t", "len_b"]).filter((F.col("a") < F.col("b")) & first & (common >= least))
     if positional:
-        a, b = g.toDF("a", "len_a", "pos_a", "gram"), g.toDF("b", "len_b", "pos_b", "gram")
-        met = a.join(b, "gram").filter((F.col("a") < F.col("b")) & (F.abs(F.col("len_a") - F.col("len_b")) <= k) & (F.abs(F.col("pos_a") - F.col("pos_b")) <= k))
-        return met.groupBy("a", "b", "len_a", "len_b").agg(F.count_distinct("pos_a").alias("common")).filter(F.col("common") >= least).select("a", "b", "common")
-    bags = g.groupBy("id", "len", "gram").agg(F.count("*").alias("c"))
-    a, b = bags.toDF("a", "len_a", "gram", "c_a"), bags.toDF("b", "len_b", "gram", "c_b")
-    met = a.join(b, "gram").filter((F.col("a") < F.col("b")) & (F.abs(F.col("len_a") - F.col("len_b")) <= k))
-    counted = met.groupBy("a", "b", "len_a", "len_b").agg(F.sum(F.least("c_a", "c_b")).alias("common"))
-    return counted.filter(F.col("common") >= least).select("a", "b", "common")
+        near = F.size(F.filter("at_a", lambda x: F.exists("at_b", lambda y: (y["g"] == x["g"]) & (F.abs(y["p"] - x["p"]) <= k))))
+        return met.filter(near >= least).select("a", "b", near.alias("common"))
+    return met.select("a", "b", common.alias("common"))
 
 
 def short_pairs(df: DataFrame, id_col: str, text_col: str, k: int, q: int = 2) -> DataFrame:
@@ -49,8 +61,13 @@ def short_pairs(df: DataFrame, id_col: str, text_col: str, k: int, q: int = 2) -
 
 def within(df: DataFrame, id_col: str, text_col: str, k: int, q: int = 2, positional: bool = False) -> DataFrame:
     """a < b and dist of all pairs of strings within k edits."""
-    pairs = qgram_candidates(df, id_col, text_col, k, q, positional).select("a", "b").union(short_pairs(df, id_col, text_col, k, q)).distinct()
-    one = df.select(F.col(id_col).alias("a"), F.col(text_col).alias("x"))
-    two = df.select(F.col(id_col).alias("b"), F.col(text_col).alias("y"))
-    d = pairs.join(one, "a").join(two, "b").select("a", "b", F.levenshtein("x", "y", k).alias("dist"))
-    return d.filter("dist >= 0")
+    kinds = df.filter(F.col(text_col).isNotNull()).groupBy(F.col(text_col).alias("s")).agg(F.min(id_col).alias("rep"))
+    kinds = materialise(kinds, "strings")  # equal strings are one
+    pairs = qgram_candidates(kinds, "rep", "s", k, q, positional).select("a", "b").union(short_pairs(kinds, "rep", "s", k, q))
+    one, two = kinds.select(F.col("rep").alias("a"), F.col("s").alias("x")), kinds.select(F.col("rep").alias("b"), F.col("s").alias("y"))
+    close = pairs.distinct().join(one, "a").join(two, "b").select("x", "y", F.levenshtein("x", "y", k).alias("dist")).filter("dist >= 0")
+    both = close.union(kinds.select("s", "s", F.lit(0)))
+    left = df.select(F.col(id_col).alias("a"), F.col(text_col).alias("x"))
+    right = df.select(F.col(id_col).alias("b"), F.col(text_col).alias("y"))
+    found = both.join(left, "x").join(right, "y").filter((F.col("x") != F.col("y")) | (F.col("a") < F.col("b")))
+    return found.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"), "dist")
