@@ -13,7 +13,6 @@ METHODS = ("positional", "branch", "histogram", "folded")
 
 def main() -> None:
     from pyspark.sql import SparkSession
-    from pyspark.sql import functions as F
 
     from treesim import workloads
 
@@ -21,12 +20,12 @@ def main() -> None:
     spark = SparkSession.builder.master("local[*]").config("spark.sql.shuffle.partitions", "8").config("spark.driver.memory", "12g").config("spark.ui.enabled", "false").config("spark.ui.showConsoleProgress", "false").getOrCreate()
     spark.sparkContext.setLogLevel("ERROR")
     sf_dir = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
-    print("| Workload | Data | k or tau | " + " | ".join(METHODS) + " | result | filter + refine / sequential |\n|" + "---|" * (len(METHODS) + 5))
-    for w in sys.argv[3:] or ("W1", "W2", "W3", "W4", "W5", "W6", "W7", "W8"):
-        rows = workloads.run(w, spark, sf_dir, n_trees, n_queries, METHODS).cache()
-        times = rows.filter("method = 'positional'").groupBy("dataset", "k_or_tau").agg(F.first((F.col("filter_s") + F.col("refine_s")) / F.col("sequential_s")).alias("x"))
-        for r in workloads.figure(rows).join(times, ["dataset", "k_or_tau"]).orderBy("dataset", "k_or_tau").collect():
-            print(f"| {w} | {r.dataset} | {r.k_or_tau} | " + " | ".join(f"{r[m]:.2f}" for m in METHODS) + f" | {r.result_pct:.2f} | {r.x:.2f} |", flush=True)
+    print("| Workload | Data | k or tau | " + " | ".join(METHODS) + " | result | filter / sequential | filter + refine / sequential |\n|" + "---|" * (len(METHODS) + 6))
+    for w in sys.argv[3:] or ("W1", "W2", "W3", "W4", "W5", "W6", "W7", "W8", "T1", "T3", "T5"):
+        rows = workloads.run(w, spark, sf_dir, n_trees, n_queries, METHODS)
+        shares = workloads.times(rows).filter("method = 'positional'").drop("method")
+        for r in workloads.figure(rows).join(shares, ["workload", "dataset", "k_or_tau"]).orderBy("dataset", "k_or_tau").collect():
+            print(f"| {w} | {r.dataset} | {r.k_or_tau} | " + " | ".join(f"{r[m]:.2f}" for m in METHODS) + f" | {r.result_pct:.2f} | {r.filter_share:.3f} | {r.total_share:.3f} |", flush=True)
 
 
 if __name__ == "__main__":

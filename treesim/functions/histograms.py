@@ -49,7 +49,9 @@ def histogram_rows(trees: DataFrame) -> DataFrame:
 def with_histograms(trees: DataFrame, bins: tuple[int, int, int] | None = None) -> DataFrame:
     """The columns of trees with height, fanout and label tokens (``ht``, ``ft``, ``lt``), folded to ``bins`` if given. No shuffle."""
     own = trees.columns
-    d = trees.withColumn("_l", F.transform("label", lambda x: F.xxhash64(x)))
+    # folded, a label's bin comes from a digest that any engine has
+    number = (lambda x: F.conv(F.substring(F.md5(x), 1, 8), 16, 10).cast("long")) if bins else F.xxhash64
+    d = trees.withColumn("_l", F.transform("label", lambda x: number(x)))
 
     def run(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in it:

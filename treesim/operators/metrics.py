@@ -5,7 +5,7 @@ from __future__ import annotations
 import time
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
@@ -93,11 +93,28 @@ def timed(action: Callable[[], object]) -> tuple[object, float]:
     return action(), time.perf_counter() - start
 
 
-def cpu_seconds(queries: DataFrame, trees: DataFrame, bound: str, q: int = 2, mode: str = "relaxed") -> tuple[float, float]:
-    """Wall seconds of evaluating a bound on all pairs, and of the exact distance on all pairs."""
-    p = pairs(queries, trees)
-    _, filter_s = timed(lambda: p.agg(F.sum(bound_column(bound, q, mode))).first())
-    _, exact_s = timed(lambda: dealt(p).agg(F.sum(edit_distance())).first())
+def task_seconds(spark: SparkSession, action: Callable[[], object]) -> tuple[object, float]:
+    """What an action gives, and the run time of all its tasks together: each keeps a core busy, in the JVM or in its
+    Python worker, so this is the processor time of the whole cluster, whatever the number of cores."""
+    before = _run_time(spark)
+    out = action()
+    return out, _run_time(spark) - before
+
+
+def _run_time(spark: SparkSession) -> float:
+    sc = spark.sparkContext
+    gateway = sc._gateway
+    sc._jsc.sc().listenerBus().waitUntilEmpty()
+    nothing = gateway.jvm.java.util.ArrayList()
+    stages = sc._jsc.sc().statusStore().stageList(nothing, False, False, gateway.new_array(gateway.jvm.double, 0), nothing)
+    return sum(stages.apply(i).executorRunTime() for i in range(stages.size())) / 1000
+
+
+def bound_seconds(queries: DataFrame, trees: DataFrame, bound: str, q: int = 2, mode: str = "relaxed") -> tuple[float, float]:
+    """Task seconds of evaluating a bound on all pairs, and of the exact distance on all pairs."""
+    p, spark = pairs(queries, trees), trees.sparkSession
+    _, filter_s = task_seconds(spark, lambda: p.agg(F.sum(bound_column(bound, q, mode))).first())
+    _, exact_s = task_seconds(spark, lambda: dealt(p).agg(F.sum(edit_distance())).first())
     return filter_s, exact_s
 
 
@@ -111,8 +128,7 @@ def refine_cpu(pairs_: DataFrame, limit: int | None = None) -> DataFrame:
         for batch in it:
             cols = [batch.column(i).to_pylist() for i in range(6)]
             start = time.process_time_ns()
-            for a, b, c, d, e, f in zip(*cols, strict=True):
-                ted.edit_distance((a, b, c), (d, e, f), limit)
+            ted.edit_distances([(r[:3], r[3:]) for r in zip(*cols, strict=True)], limits=[limit] * batch.num_rows)
             yield pa.RecordBatch.from_pydict({"pairs": [batch.num_rows], "cpu_s": [(time.process_time_ns() - start) / 1e9]})
 
     shape = [f"{s}.{c}" for s in "qt" for c in ("label", "size", "depth")]
@@ -121,6 +137,11 @@ def refine_cpu(pairs_: DataFrame, limit: int | None = None) -> DataFrame:
 
 
 def bound_share(queries: DataFrame, trees: DataFrame, bound: str, q: int = 2) -> float:
-    """Time of the bounds as a share of the sequential time."""
-    filter_s, exact_s = cpu_seconds(queries, trees, bound, q)
+    """Task seconds of the bounds as a share of those of sequential search."""
+    filter_s, exact_s = bound_seconds(queries, trees, bound, q)
     return filter_s / exact_s
+
+
+def vector_stats(vectors: DataFrame) -> DataFrame:
+    """The mean number of non-zero dimensions of branch vectors, and of branches."""
+    return vectors.agg(F.round(F.avg(F.size(F.array_distinct("b"))), 6).alias("mean_nonzero"), F.round(F.avg("n"), 6).alias("mean_branches"))

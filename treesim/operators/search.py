@@ -50,6 +50,13 @@ def bounds_of(queries: DataFrame, trees: DataFrame, bound: str = "optimistic", q
     return pairs(queries, trees).select(*_ids(), bound_column(bound, q, mode).alias("bound"))
 
 
+def bounded(pairs_: DataFrame, limit, bound: str = "optimistic", q: int = 2, mode: str = "relaxed") -> DataFrame:
+    """The pairs whose bound is at most a limit; the optimistic bound is worked out only where cheaper ones leave a pair."""
+    if bound == "optimistic":
+        pairs_ = pairs_.filter(F.greatest(bound_column("size"), bound_column("branch", q)) <= limit)
+    return pairs_.filter(bound_column(bound, q, mode) <= limit)
+
+
 def knn_rounds(queries: DataFrame, trees: DataFrame, k: int, bound: str = "optimistic", q: int = 2, mode: str = "relaxed") -> tuple[DataFrame, DataFrame]:
     """(answers, verified): answers have query_id, tree_id, dist, rank; ties go to the smaller tree_id.
 

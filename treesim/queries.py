@@ -58,7 +58,7 @@ def nodes_sql(detail: int) -> str:
     step = detail + 1
     leaves = "".join(f" UNION ALL SELECT tree_id, 2 + (r - 1) * {step} + {j + 1}, 2 + (r - 1) * {step}, 2, 1, {'fsq'[j]} FROM lines" for j in range(detail))
     return f"""{LINES},
-raw AS (
+raw AS MATERIALIZED (
   SELECT DISTINCT tree_id, 1 AS pre, 0 AS parent_pre, 0 AS depth, 1 + nl * {step} AS size, 'order' AS label FROM lines
   UNION ALL SELECT tree_id, 2 + (r - 1) * {step}, 1, 1, {step}, 'line' FROM lines{leaves}
 ),
@@ -69,7 +69,7 @@ nodes AS (
 
 def links_sql(detail: int) -> str:
     return f"""{nodes_sql(detail)},
-links AS (
+links AS MATERIALIZED (
   SELECT n.*, CASE WHEN n.size > 1 THEN n.pre + 1 END AS lft, CASE WHEN n.pre + n.size < p.pre + p.size THEN n.pre + n.size END AS rgt
   FROM nodes n LEFT JOIN nodes p ON n.tree_id = p.tree_id AND n.parent_pre = p.pre
 ),
@@ -94,16 +94,18 @@ def order_nodes(spark: SparkSession, sf_dir: str) -> DataFrame:
     return number_nodes(tables.order_trees(spark, sf_dir, 1))
 
 
-@_query(f"""WITH {links_sql(2)} SELECT l.tree_id, l.pre, l.label, coalesce(x.label, '') AS first_child, coalesce(y.label, '') AS next_sibling
+@_query(f"""WITH {links_sql(1)} SELECT l.tree_id, l.pre, l.label, coalesce(x.label, '') AS first_child, coalesce(y.label, '') AS next_sibling
 FROM links l LEFT JOIN nodes x ON l.tree_id = x.tree_id AND l.lft = x.pre LEFT JOIN nodes y ON l.tree_id = y.tree_id AND l.rgt = y.pre""")
 def order_binary_links(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return binary_links_window(number_nodes(tables.order_trees(spark, sf_dir, 2))).select("tree_id", "pre", "label", "first_child", "next_sibling")
+    return binary_links_window(number_nodes(tables.order_trees(spark, sf_dir, 1))).select("tree_id", "pre", "label", "first_child", "next_sibling")
 
 
 def _branches(q: int) -> None:
-    @_query(f"WITH {branches_sql(2, q)} SELECT tree_id, pre, post, b AS branch FROM b{q}", f"order_branches_q{q}")
+    @_query(f"WITH {branches_sql(2, q)} SELECT b AS branch, pre, post, count(*) AS trees FROM b{q} GROUP BY ALL", f"order_branches_q{q}")
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        return index.branch_rows(tables.order_trees(spark, sf_dir, 2), q)
+        """How many trees have a branch at a place."""
+        rows = index.branch_rows(tables.order_trees(spark, sf_dir, 2), q)
+        return rows.groupBy("branch", "pre", "post").agg(F.count("*").alias("trees"))
 
 
 for _q in (1, 2, 3, 4):
@@ -167,13 +169,13 @@ def _rep_pairs(t: DataFrame) -> tuple[DataFrame, DataFrame, DataFrame]:
     reps, members = join.representatives(t)
     reps, members = materialise(dealt(reps), "reps"), materialise(members, "members")  # small partitions would be put together, but pairs cost much
     some = members.filter(F.col("tree_id") % EVERY == 0).select("rep").distinct()
-    return bounds.pairs(reps.join(F.broadcast(some), reps["tree_id"] == some["rep"], "left_semi"), reps), reps, members
+    return bounds.pairs(reps.join(some, reps["tree_id"] == some["rep"], "left_semi"), reps), reps, members
 
 
 def _expanded(values: DataFrame, members: DataFrame) -> DataFrame:
     """values: query rep, tree rep, value. Counts by query and value over all trees."""
     sizes = members.groupBy(F.col("rep").alias("t")).agg(F.count("*").alias("c"))
-    per = values.join(F.broadcast(sizes), "t").groupBy("q", "value").agg(F.sum("c").alias("pairs"))
+    per = values.join(sizes, "t").groupBy("q", "value").agg(F.sum("c").alias("pairs"))
     queries = members.filter(F.col("tree_id") % EVERY == 0).select(F.col("tree_id").alias("query_id"), F.col("rep").alias("q"))
     return queries.join(per, "q").select("query_id", F.col("value").cast("long").alias("value"), "pairs")
 
@@ -231,7 +233,14 @@ d AS (SELECT a.tree_id AS query_id, b.tree_id, greatest(ceil((a.n + b.n - 2 * co
 _query(f"WITH {HISTOGRAM_BOUND} SELECT query_id, CAST(bound AS BIGINT) AS value, count(*) AS pairs FROM d GROUP BY ALL", "histogram_bound")(_by_kind(histograms.bound))
 
 
-@_query()
+FOLDED_BOUND = HISTOGRAM_BOUND.replace(
+    "SELECT n.tree_id, 2 - n.depth AS height, coalesce(c, 0) AS fanout, n.label, n.size, n.depth FROM nodes n",
+    "SELECT n.tree_id, least(2 - n.depth, bins - 1) AS height, least(coalesce(c, 0), bins - 1) AS fanout, CAST('0x' || substr(md5(n.label), 1, 8) AS BIGINT) % bins AS label, n.size, n.depth FROM fold CROSS JOIN nodes n",
+).replace(nodes_sql(1), f"""{branches_sql(1, 2)},
+fold AS (SELECT CAST(greatest(1, round(((SELECT avg(c) FROM (SELECT count(DISTINCT b) AS c FROM b2 GROUP BY tree_id)) + 2 * (SELECT avg(size) FROM nodes WHERE depth = 0)) / 3)) AS BIGINT) AS bins)""")
+
+
+@_query(f"WITH {FOLDED_BOUND} SELECT query_id, CAST(bound AS BIGINT) AS value, count(*) AS pairs FROM d GROUP BY ALL")
 def histogram_bound_folded(spark: SparkSession, sf_dir: str) -> DataFrame:
     """As histogram_bound, folded to the space of a branch vector."""
     t = tables.order_trees(spark, sf_dir, 1)
@@ -240,6 +249,87 @@ def histogram_bound_folded(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _expanded(pairs.select(F.col("q.tree_id").alias("q"), F.col("t.tree_id").alias("t"), histograms.bound().alias("value")), members)
 
 
+# Positional matching in SQL: per branch, two pointers walk over the places of both trees.
+USER_DAYS = """e AS (SELECT user_id, CAST(ts AS DATE) AS day, event_type, row_number() OVER (PARTITION BY user_id, CAST(ts AS DATE) ORDER BY ts, event_id) AS r, count(*) OVER (PARTITION BY user_id, CAST(ts AS DATE)) AS c FROM events),
+d AS (SELECT user_id, day, 'day' || CAST(dayofweek(day) + 1 AS VARCHAR) AS label, max(c) AS c, sum(max(c) + 1) OVER (PARTITION BY user_id ORDER BY day) - (max(c) + 1) AS before FROM e GROUP BY user_id, day),
+nodes AS MATERIALIZED (
+  SELECT user_id AS tree_id, 1 AS pre, 0 AS depth, 1 + sum(c + 1) AS size, 'user' AS label, min_by(label, day) AS child, '' AS sibling FROM d GROUP BY user_id
+  UNION ALL SELECT d.user_id, 2 + before, 1, 1 + d.c, d.label, e.event_type, coalesce(lead(d.label) OVER (PARTITION BY d.user_id ORDER BY d.day), '') FROM d JOIN e ON e.user_id = d.user_id AND e.day = d.day AND e.r = 1
+  UNION ALL SELECT e.user_id, 2 + before + r, 2, 1, event_type, '', coalesce(lead(event_type) OVER (PARTITION BY e.user_id, e.day ORDER BY r), '') FROM e JOIN d ON e.user_id = d.user_id AND e.day = d.day
+)"""
+CONVERSATIONS = """t AS (SELECT conv_id, turn, coalesce(role, '?') AS label, string_split(coalesce(text, ''), chr(10)) AS x FROM conversations),
+d AS (SELECT conv_id, turn, label, len(x) AS c, x, sum(len(x) + 1) OVER (PARTITION BY conv_id ORDER BY turn) - (len(x) + 1) AS before FROM t),
+e AS (SELECT conv_id, turn, before, r, 'l' || CAST(CAST(floor(length(x[r]) / 40) AS BIGINT) AS VARCHAR) AS label FROM (SELECT *, unnest(generate_series(1, len(x))) AS r FROM d)),
+nodes AS MATERIALIZED (
+  SELECT conv_id AS tree_id, 1 AS pre, 0 AS depth, 1 + sum(c + 1) AS size, 'conversation' AS label, min_by(label, turn) AS child, '' AS sibling FROM d GROUP BY conv_id
+  UNION ALL SELECT d.conv_id, 2 + d.before, 1, 1 + c, d.label, e.label, coalesce(lead(d.label) OVER (PARTITION BY d.conv_id ORDER BY d.turn), '') FROM d JOIN e ON d.conv_id = e.conv_id AND d.turn = e.turn AND r = 1
+  UNION ALL SELECT conv_id, 2 + before + r, 2, 1, label, '', coalesce(lead(label) OVER (PARTITION BY conv_id, turn ORDER BY r), '') FROM e
+)"""
+ORDER_KINDS = f"""{LINES},
+sig AS (SELECT tree_id, string_agg(f, '' ORDER BY r) AS s FROM lines GROUP BY tree_id),
+kinds AS (SELECT s, min(tree_id) AS rep, count(*) AS c FROM sig GROUP BY s),
+asked AS (SELECT DISTINCT rep FROM sig JOIN kinds USING (s) WHERE tree_id % {EVERY} = 0),
+nodes AS MATERIALIZED (
+  SELECT DISTINCT tree_id, 1 AS pre, 0 AS depth, 1 + 2 * nl AS size, 'order' AS label, 'line' AS child, '' AS sibling FROM lines JOIN kinds ON tree_id = rep
+  UNION ALL SELECT tree_id, 2 * r, 1, 2, 'line', f, CASE WHEN r < nl THEN 'line' ELSE '' END FROM lines JOIN kinds ON tree_id = rep
+  UNION ALL SELECT tree_id, 2 * r + 1, 2, 1, f, '', '' FROM lines JOIN kinds ON tree_id = rep
+)"""
+
+
+def matching_sql(trees: str, pairs: str, mode: str) -> str:
+    """CTE p: query_id, tree_id, reach, dist (positional distance) of ``pairs`` (query_id, tree_id, reach, n1, n2)."""
+
+    def walk(order: str) -> str:
+        at = "pre" if order == "pre" else "pre + size - 1 - depth"
+        return f"""g_{order} AS (SELECT tree_id, label || '|' || child || '|' || sibling AS b, list({at} ORDER BY {at}) AS at FROM nodes GROUP BY ALL),
+s_{order}(query_id, tree_id, b, reach, xs, ys, i, j, m) AS (
+  SELECT x.tree_id, y.tree_id, x.b, reach, x.at, y.at, 1, 1, 0 FROM pairs p JOIN g_{order} x ON p.query_id = x.tree_id JOIN g_{order} y ON p.tree_id = y.tree_id AND x.b = y.b
+  UNION ALL SELECT query_id, tree_id, b, reach, xs, ys, CASE WHEN xs[i] - ys[j] > reach THEN i ELSE i + 1 END, CASE WHEN ys[j] - xs[i] > reach THEN j ELSE j + 1 END, m + CASE WHEN abs(xs[i] - ys[j]) <= reach THEN 1 ELSE 0 END
+  FROM s_{order} WHERE i <= len(xs) AND j <= len(ys)
+),
+m_{order} AS (SELECT query_id, tree_id, b, reach, max(m) AS m FROM s_{order} GROUP BY ALL)"""
+
+    orders = ("pre", "post") if mode == "relaxed" else (mode,)
+    rows = "m_pre a JOIN m_post c USING (query_id, tree_id, b, reach)" if mode == "relaxed" else f"m_{mode}"
+    return f"""WITH RECURSIVE {trees},
+n AS (SELECT tree_id, max(size) AS n FROM nodes GROUP BY tree_id),
+pairs AS MATERIALIZED ({pairs}),
+{", ".join(map(walk, orders))},
+m AS (SELECT query_id, tree_id, reach, sum({"least(a.m, c.m)" if mode == "relaxed" else "m"}) AS m FROM {rows} GROUP BY ALL),
+p AS (SELECT pairs.query_id, pairs.tree_id, pairs.reach, n1 + n2 - 2 * coalesce(m.m, 0) AS dist FROM pairs LEFT JOIN m ON m.query_id = pairs.query_id AND m.tree_id = pairs.tree_id AND m.reach = pairs.reach)"""
+
+
+_ASKED_PAIRS = f"SELECT a.tree_id AS query_id, b.tree_id, 1 AS reach, a.n AS n1, b.n AS n2 FROM n a JOIN n b ON a.tree_id % {EVERY} = 0"
+_ALL_RANGES = f"SELECT a.tree_id AS query_id, b.tree_id, unnest(generate_series(CAST(abs(a.n - b.n) AS BIGINT), CAST(greatest(a.n, b.n) AS BIGINT))) AS reach, a.n AS n1, b.n AS n2 FROM n a JOIN n b ON a.tree_id % {EVERY} = 0"
+
+
+def _user_positional(mode: str) -> None:
+    @_query(matching_sql(USER_DAYS, _ASKED_PAIRS, mode) + " SELECT query_id, CAST(dist AS BIGINT) AS value, count(*) AS pairs FROM p GROUP BY ALL", f"user_positional_range1_{mode}")
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        """Counts of positional distances from the asked user-day trees to all."""
+        t = materialise(dealt(bounds.profiles(tables.user_day_trees(spark, sf_dir))), "users")
+        rows = bounds.pairs(asked(t), t).select(F.col("q.tree_id").alias("query_id"), bounds.positional_distance(1, mode).cast("long").alias("value"))
+        return rows.groupBy("query_id", "value").agg(F.count("*").alias("pairs"))
+
+
+for _mode in ("pre", "post", "relaxed"):
+    _user_positional(_mode)
+
+
+def _conversation_bound(how: str) -> None:
+    name = "conversation_optimistic_bound" + ("" if how == "bisect" else f"_{how}")
+
+    @_query(matching_sql(CONVERSATIONS, _ALL_RANGES, "relaxed") + " SELECT query_id, tree_id, CAST(min(reach) AS INT) AS bound FROM p WHERE dist <= 5 * reach GROUP BY ALL", name)
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        """The first range that the positional distance allows, from the asked conversations to all."""
+        t = materialise(dealt(bounds.profiles(tables.conversation_trees(spark, sf_dir))), "conversations")
+        return bounds.pairs(asked(t), t).select(F.col("q.tree_id").alias("query_id"), F.col("t.tree_id").alias("tree_id"), bounds.optimistic_bound(search=how).alias("bound"))
+
+
+for _how in ("bisect", "scan"):
+    _conversation_bound(_how)
+
+
 # Flat trees: the edit distance is the Levenshtein distance of the leaf letters.
 FLAT = f"""{LINES},
 flat AS (SELECT tree_id, string_agg(substr('abcdef', 1 + CASE f WHEN 'A' THEN 0 WHEN 'N' THEN 2 ELSE 4 END + CASE s WHEN 'F' THEN 0 ELSE 1 END, 1), '' ORDER BY r) AS s FROM lines GROUP BY tree_id),
@@ -268,17 +358,20 @@ def flat_edit_distance(spark: SparkSession, sf_dir: str) -> DataFrame:
 def _asked_reps(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame, DataFrame]:
     _, reps, members = _rep_pairs(_flat(spark, sf_dir))
     some = members.filter(F.col("tree_id") % EVERY == 0).select("rep").distinct()
-    return reps.join(F.broadcast(some), reps["tree_id"] == some["rep"], "left_semi"), reps, members
+    return reps.join(some, reps["tree_id"] == some["rep"], "left_semi"), reps, members
 
 
 def _ranges(tau: int, bound: str) -> None:
     name = f"flat_range_tau{tau}" + ("" if bound == "positional" else f"_{bound}")
 
-    @_query(f"WITH {FLAT} SELECT a.tree_id AS query_id, b.tree_id, CAST(d.dist AS INT) AS dist FROM dist d JOIN flat a ON a.s = d.qs JOIN flat b ON b.s = d.ts WHERE a.tree_id % {EVERY} = 0 AND d.dist <= {tau}", name)
+    @_query(f"WITH {FLAT} SELECT a.tree_id AS query_id, k.rep, d.c AS copies, CAST(d.dist AS INT) AS dist FROM dist d JOIN flat a ON a.s = d.qs JOIN kinds k ON k.s = d.ts WHERE a.tree_id % {EVERY} = 0 AND d.dist <= {tau}", name)
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        """For each query the kinds of trees in range: the smallest id of a kind and how many trees are of it."""
         some, reps, members = _asked_reps(spark, sf_dir)
         found = cascade.lower_bound_pushdown(some, reps, tau) if bound == "positional" else search.range_search(some, reps, tau, bound)
-        return _members_of(found, members)
+        queries = members.filter(F.col("tree_id") % EVERY == 0).select(F.col("tree_id").alias("query_id"), F.col("rep").alias("q"))
+        copies = members.groupBy("rep").agg(F.count("*").alias("copies"))
+        return found.toDF("q", "rep", "dist").join(queries, "q").join(copies, "rep").select("query_id", "rep", "copies", "dist")
 
 
 for _tau, _bound in ((1, "positional"), (2, "positional"), (1, "histogram"), (1, "branch"), (1, "optimistic"), (1, "max_rule"), (1, "size"), (1, "none")):
@@ -335,6 +428,8 @@ def flat_result_pct(spark: SparkSession, sf_dir: str) -> DataFrame:
 def _accessed(name: str, bound: str) -> None:
     sqls = {
         "branch": f"WITH {overlap_sql(1, 2)} SELECT query_id, CAST(sum((dist <= 10 AND gap <= 2)::INT) AS BIGINT) AS accessed, round(100.0 * sum((dist <= 10 AND gap <= 2)::INT) / count(*), 6) AS pct FROM d GROUP BY query_id",
+        "positional": matching_sql(ORDER_KINDS, "SELECT a.tree_id AS query_id, b.tree_id, 2 AS reach, a.n AS n1, b.n AS n2 FROM n a JOIN asked ON a.tree_id = asked.rep JOIN n b ON abs(a.n - b.n) <= 2", "relaxed")
+        + f", k AS (SELECT p.query_id AS rep, sum(kinds.c) AS c FROM p JOIN kinds ON p.tree_id = kinds.rep WHERE dist <= 10 GROUP BY ALL) SELECT sig.tree_id AS query_id, CAST(coalesce(k.c, 0) AS BIGINT) AS accessed, round(100.0 * coalesce(k.c, 0) / (SELECT count(*) FROM sig), 6) AS pct FROM sig JOIN kinds USING (s) LEFT JOIN k ON k.rep = kinds.rep WHERE sig.tree_id % {EVERY} = 0",
         "histogram": f"WITH {HISTOGRAM_BOUND} SELECT query_id, CAST(sum((bound <= 2)::INT) AS BIGINT) AS accessed, round(100.0 * sum((bound <= 2)::INT) / count(*), 6) AS pct FROM d GROUP BY query_id",
     }
 
@@ -342,7 +437,7 @@ def _accessed(name: str, bound: str) -> None:
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         _, reps, members = _rep_pairs(_profiles(spark, sf_dir))
         some = members.filter(F.col("tree_id") % EVERY == 0).select("rep").distinct()
-        asked_reps = reps.join(F.broadcast(some), reps["tree_id"] == some["rep"], "left_semi")
+        asked_reps = reps.join(some, reps["tree_id"] == some["rep"], "left_semi")
         found = search.range_candidates(asked_reps, reps, 2, bound).select(F.col("q.tree_id").alias("q"), F.col("t.tree_id").alias("t"), F.lit(1).alias("value"))
         total = members.count()
         every = members.filter(F.col("tree_id") % EVERY == 0).select(F.col("tree_id").alias("query_id"))
@@ -524,18 +619,20 @@ def conversation_knn(spark: SparkSession, sf_dir: str) -> DataFrame:
 @_query()
 def document_near_copies(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Groups of documents whose line and word-length trees are within one edit."""
-    reps, members = join.representatives(bounds.profiles(tables.document_trees(spark, sf_dir)))
-    members = materialise(members, "members")
-    groups = apps.cluster(join.self_join(reps, 1, expand=False)).toDF("rep", "cluster")
-    return members.join(groups, "rep", "left").select("tree_id", F.coalesce("cluster", "rep").alias("cluster"))
+    return apps.groups_of(bounds.profiles(tables.document_trees(spark, sf_dir)), 1)
 
 
 @_query()
 def page_clusters(spark: SparkSession, sf_dir: str) -> DataFrame:
     t = materialise(dealt(bounds.profiles(markup.page_trees(spark, sf_dir))), "pages")
-    reps, members = join.representatives(t)
-    groups = apps.cluster(join.self_join(reps, 2, expand=False)).toDF("rep", "cluster")
-    return members.join(groups, "rep", "left").select("tree_id", F.coalesce("cluster", "rep").alias("cluster"))
+    return apps.groups_of(t, 2)
+
+
+@_query()
+def document_cleansing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The documents that stay when of each group of near-equal trees one is kept, and how they are labelled."""
+    kept = apps.deduplicate(bounds.profiles(tables.document_trees(spark, sf_dir)), 1).select(F.col("tree_id").alias("doc_id"))
+    return kept.join(table(spark, sf_dir, "labels").dropDuplicates(["doc_id"]).select("doc_id", "quality"), "doc_id", "left")
 
 
 @_query()
@@ -546,6 +643,31 @@ def knn_classify_pages(spark: SparkSession, sf_dir: str) -> DataFrame:
     return apps.knn_classify(t.filter(F.col("tree_id") % EVERY != 0), y, asked(t), 5)
 
 
+@_query(f"""WITH y AS (SELECT doc_id, max(quality) AS y FROM labels GROUP BY doc_id),
+f AS (SELECT doc_id, y.y, array_to_string(list_transform(string_split(coalesce(text, ''), chr(10)), lambda x: substr('abcdefghijklmnopqrstuvwxyz', CAST(least(floor(length(x) / 40), 25) AS INT) + 1, 1)), '') AS s FROM documents JOIN y USING (doc_id)),
+r AS (SELECT a.doc_id AS query_id, b.y, row_number() OVER (PARTITION BY a.doc_id ORDER BY levenshtein(a.s, b.s), b.doc_id) AS k FROM f a JOIN f b ON a.doc_id % {EVERY} = 0 AND b.doc_id % {EVERY} <> 0),
+v AS (SELECT query_id, y, count(*) AS votes FROM r WHERE k <= 5 GROUP BY ALL)
+SELECT query_id, y AS predicted, votes FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY votes DESC, y) AS k FROM v) WHERE k = 1""")
+def knn_classify_documents(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The quality label of the asked documents, from the nearest outlines of the other labelled ones."""
+    y = table(spark, sf_dir, "labels").groupBy(F.col("doc_id").alias("tree_id")).agg(F.max("quality").alias("y"))
+    t = tables.document_outlines(spark, sf_dir).join(y.select("tree_id"), "tree_id", "left_semi")
+    t = materialise(dealt(bounds.profiles(t)), "documents")
+    return apps.knn_classify(t.filter(F.col("tree_id") % EVERY != 0), y, asked(t), 5)
+
+
+@_query("SELECT l_returnflag, l_linestatus, count(*) AS cnt, grouping_id(l_returnflag, l_linestatus) AS level FROM lineitem GROUP BY GROUPING SETS ((l_returnflag, l_linestatus), (l_returnflag), ())")
+def line_rollup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = table(spark, sf_dir, "lineitem").rollup("l_returnflag", "l_linestatus")
+    return rows.agg(F.count("*").alias("cnt"), F.grouping_id().cast("long").alias("level"))
+
+
+@_query("SELECT CAST(sum(least(x.c, y.c)) AS BIGINT) AS common FROM (SELECT CAST(floor(l_quantity) AS INT) AS i, count(*) AS c FROM lineitem WHERE l_returnflag = 'A' GROUP BY ALL) x JOIN (SELECT CAST(floor(l_quantity) AS INT) AS i, count(*) AS c FROM lineitem WHERE l_returnflag = 'R' GROUP BY ALL) y USING (i)")
+def bag_overlap_intersect_all(spark: SparkSession, sf_dir: str) -> DataFrame:
+    a, b = _bags(spark, sf_dir)
+    return a.intersectAll(b).agg(F.count("*").alias("common"))
+
+
 def _workload(name: str) -> None:
     @_query(None, f"workload_{name.lower()}")
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:

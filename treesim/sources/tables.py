@@ -72,6 +72,14 @@ def document_trees(spark: SparkSession, sf_dir: str, line_words: int = 400) -> D
     return _two_levels(d, "doc_id", F.lit("document"), F.lit("line"), F.struct("i", "j"), F.transform(part, lambda w: F.concat(F.lit("w"), F.least(F.floor(F.char_length(w) / 3), F.lit(5)).cast("string"))))
 
 
+def document_outlines(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """document -> a letter for each line, by its length in steps of 40 characters, up to z: flat trees of whole texts."""
+    d = table(spark, sf_dir, "documents").select("doc_id", F.split(F.coalesce("text", F.lit("")), "\n").alias("x"))
+    place = lambda x: F.least(F.floor(F.char_length(x) / 40), F.lit(25)).cast("int") + 1
+    letter = lambda x: F.substring(F.lit("abcdefghijklmnopqrstuvwxyz"), place(x), F.lit(1))
+    return grown(d, "doc_id", F.lit("document"), F.transform("x", lambda x: F.struct(letter(x).alias("label"), F.array().cast("array<string>").alias("leaves"))))
+
+
 def user_day_trees(spark: SparkSession, sf_dir: str) -> DataFrame:
     """user -> day -> event types in the order of time."""
     e = table(spark, sf_dir, "events").withColumn("day", F.to_date("ts"))

@@ -1,17 +1,21 @@
 """The experiments: sweeps over fanout, size and labels, and runs over order and page trees.
 
 Parameters are in SWEEPS and the keyword arguments; a small run differs from a full one (2000 trees, 100
-queries) in its counts only. Without ``n_trees``, W7 to W9 take all trees of their tables and the queries whose id
-is divisible by EVERY; equal trees are then worked on once and counted as often as they occur, by ``copies``.
-Every run gives a row per dataset, method and query:
+queries) in its counts only. T1 to T6 are W1 to W6 on the given tables: order trees by their number of lines, page trees and
+user-day trees by size, order trees by the step of their quantity labels. Without ``n_trees``, W7 to W9 take all trees of their
+tables and the queries whose id is divisible by EVERY; equal trees are then worked on once and counted as often as they
+occur, by ``copies``. Every run gives a row per dataset, method and query:
 workload, dataset, method, k_or_tau, query_id, accessed (by a search one after the other in the order of bounds),
-result, and wall seconds of filter, refinement (for k-NN both together) and sequential search for all queries.
+result, trees, and for all queries together the task seconds of filter, refinement and sequential search. Those of
+sequential search are measured on SEQUENTIAL queries and multiplied. A query is a tree of the data and finds itself;
+``result`` and ``accessed`` count it, ``figure`` can leave it out.
 """
 
 from __future__ import annotations
 
 import math
 from collections.abc import Callable
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -21,17 +25,17 @@ from .functions.histograms import fold_budget
 from .operators import search
 from .operators.join import representatives
 from .operators.bounds import counted_profiles, pairs
-from .operators.metrics import distance_distribution, mean_distance, timed
-from .plans.scratch import dealt, materialise
+from .operators.metrics import distance_distribution, mean_distance, task_seconds
+from .plans.scratch import dealt, mark, materialise, release
 from .sources.markup import page_trees
 from .sources.synthetic import Shape, synthetic_trees
-from .sources.tables import order_trees, sample
+from .sources.tables import order_trees, sample, user_day_trees
 
 FANOUT = {f"fanout{f}": Shape(fanout=f) for f in (2, 4, 6, 8)}
 SIZE = {f"size{s}": Shape(size=s) for s in (25, 50, 75, 125)}
 LABELS = {f"labels{n}": Shape(labels=n) for n in (8, 16, 32, 64)}
 SWEEPS: dict[str, tuple[str, dict[str, Shape]]] = {"W1": ("range", FANOUT), "W2": ("knn", FANOUT), "W3": ("range", SIZE), "W4": ("knn", SIZE), "W5": ("range", LABELS), "W6": ("knn", LABELS)}
-EVERY = 50
+EVERY, SEQUENTIAL = 50, 4
 KS, TAUS = (5, 10, 15, 20), (1, 2, 3, 5, 7, 10)
 SCHEMA = "workload string, dataset string, method string, k_or_tau int, query_id bigint, accessed bigint, result bigint, trees bigint, filter_s double, refine_s double, sequential_s double"
 BOUND = {"positional": ("positional", "optimistic"), "branch": ("branch", "branch"), "histogram": ("histogram", "histogram"), "folded": ("histogram", "histogram"), "size": ("size", "size")}
@@ -42,6 +46,17 @@ def _datasets(spark: SparkSession, sf_dir: str, workload: str, n_trees: int | No
         if n_trees is None:
             raise ValueError(f"{workload} is on generated trees: their number must be given")
         return {name: (lambda s=s: synthetic_trees(spark, s, n_trees, max(4, n_trees // 200), seed)) for name, s in SWEEPS[workload][1].items()}
+    if workload.startswith("T"):
+        if n_trees is None:
+            raise ValueError("T1 to T6 sample their tables: the number of trees must be given")
+        lines = (F.col("n") - 1) / 2
+        orders = lambda low, high: sample(order_trees(spark, sf_dir, 1).filter(lines.between(low, high)), n_trees, seed)
+        if workload in ("T1", "T2"):
+            return {f"lines{a}to{b}": (lambda a=a, b=b: orders(a, b)) for a, b in ((1, 2), (3, 4), (5, 6), (7, 99))}
+        if workload in ("T3", "T4"):
+            pages = lambda low, high: sample(page_trees(spark, sf_dir).filter(F.col("n").between(low, high)), n_trees, seed)
+            return {"pages_to_31": lambda: pages(1, 31), "pages_32_to_47": lambda: pages(32, 47), "pages_from_48": lambda: pages(48, 1 << 30), "user_days": lambda: sample(user_day_trees(spark, sf_dir), n_trees, seed)}
+        return {f"quantity{s}": (lambda s=s: sample(order_trees(spark, sf_dir, 3, s), n_trees, seed)) for s in (25, 10, 5, 1)}
     some = lambda t: t if n_trees is None else sample(t, n_trees, seed)
     return {"orders": lambda: some(order_trees(spark, sf_dir, 1)), "pages": lambda: some(page_trees(spark, sf_dir))}
 
@@ -62,9 +77,10 @@ def run(workload: str, spark: SparkSession, sf_dir: str, n_trees: int | None = 2
             return distance_distribution(trees.drop("copies").join(times, "tree_id"), trees)
         trees = materialise(sample(order_trees(spark, sf_dir, 1), n_trees, seed), "w9")
         return distance_distribution(sample(trees, n_queries, seed + 1), trees)
-    kind = SWEEPS[workload][0] if workload in SWEEPS else {"W7": "knn", "W8": "range"}[workload]
+    kind = SWEEPS["W" + workload[1:]][0] if "W" + workload[1:] in SWEEPS else {"W7": "knn", "W8": "range"}[workload]
     frames: list[DataFrame] = []
     for name, build in _datasets(spark, sf_dir, workload, n_trees, seed).items():
+        begin = mark()
         trees = materialise(dealt(build()), f"{workload}-{name}")
         size = trees.count()
         if n_trees is None:
@@ -75,14 +91,20 @@ def run(workload: str, spark: SparkSession, sf_dir: str, n_trees: int | None = 2
             choose = lambda d: sample(d, n_queries, seed + 1)
         plain = materialise(counted_profiles(trees), "profiles")
         queries = materialise(choose(plain), "queries")
+        asked_count = queries.count()
         every = asked_ids if n_trees is None else queries.select(F.col("tree_id").alias("query_id"), F.col("tree_id").alias("rep"))
         seq_s = 0.0
         if sequential:
-            _, seq_s = timed(lambda: search.verified(pairs(queries, plain)).agg(F.sum("dist")).first())
-        if workload in SWEEPS:
-            params = [max(1, math.ceil(0.0025 * size))] if kind == "knn" else [max(1, round(mean_distance(plain, sample(queries, 10, seed)) / 5))]
-        else:
+            few = materialise(sample(queries, SEQUENTIAL, seed), "few")
+            _, seq_s = task_seconds(spark, lambda: search.verified(pairs(few, plain)).agg(F.sum("dist")).first())
+            seq_s *= asked_count / max(1, few.count())
+        if kind == "knn" and not workload.startswith("W7"):
+            params = [max(1, math.ceil(0.0025 * size))]
+        elif workload in ("W7", "W8"):
             params = list(KS if kind == "knn" else TAUS)
+        else:
+            params = [max(1, round(mean_distance(plain, sample(queries, 20, seed)) / 5))]
+        made = []
         for method in methods:
             data, asked = plain, queries
             if method == "folded":
@@ -90,43 +112,57 @@ def run(workload: str, spark: SparkSession, sf_dir: str, n_trees: int | None = 2
                 bins = fold_budget(stats["b"], stats["n"])
                 data = materialise(counted_profiles(trees, 2, bins), "folded")
                 asked = materialise(choose(data), "queries")
-            bounds = materialise(search.bounds_of(asked, data, BOUND[method][1]), "bounds") if kind == "knn" else None
             for p in params:
-                frames.append(_measure(kind, asked, data, every, bounds, p, BOUND[method]).select(F.lit(workload).alias("workload"), F.lit(name).alias("dataset"), F.lit(method).alias("method"), F.lit(p).alias("k_or_tau"), "query_id", "accessed", "result", F.lit(size).cast("long").alias("trees"), "filter_s", "refine_s", F.lit(seq_s).alias("sequential_s")))
-    out = frames[0]
-    for f in frames[1:]:
-        out = out.unionByName(f)
-    return out
+                rows = _measure(spark, kind, asked, data, every, p, BOUND[method]).select(F.lit(workload).alias("workload"), F.lit(name).alias("dataset"), F.lit(method).alias("method"), F.lit(p).alias("k_or_tau"), "query_id", "accessed", "result", F.lit(size).cast("long").alias("trees"), "filter_s", "refine_s", F.lit(seq_s).alias("sequential_s"))
+                made.append(rows)
+        frames.append(materialise(reduce(DataFrame.unionByName, made), "rows"))
+        release(spark, begin, frames[-1])
+    return reduce(DataFrame.unionByName, frames)
 
 
-def _measure(kind: str, queries: DataFrame, trees: DataFrame, every: DataFrame, bounds: DataFrame | None, p: int, bound: tuple[str, str]) -> DataFrame:
+def _measure(spark: SparkSession, kind: str, queries: DataFrame, trees: DataFrame, every: DataFrame, p: int, bound: tuple[str, str]) -> DataFrame:
     """every: query_id, rep. Trees and results count by their copies."""
     copies = trees.select("tree_id", "copies")
     if kind == "range":
-        found, filter_s = timed(lambda: materialise(search.range_candidates(queries, trees, p, bound[0]), "candidates"))
-        result, refine_s = timed(lambda: materialise(search.verified(found, p).filter(F.col("dist") <= p), "result"))
+        found, filter_s = task_seconds(spark, lambda: materialise(search.range_candidates(queries, trees, p, bound[0]), "candidates"))
+        result, refine_s = task_seconds(spark, lambda: materialise(search.verified(found, p).filter(F.col("dist") <= p), "result"))
         accessed = found.groupBy(F.col("q.tree_id").alias("rep")).agg(F.sum("t.copies").alias("accessed"))
         counted = result.join(copies, "tree_id").groupBy(F.col("query_id").alias("rep")).agg(F.sum("copies").alias("result"))
     else:
-        filter_s = 0.0  # both rounds are timed as one
-        result, refine_s = timed(lambda: materialise(search.knn_search(queries, trees, p, bound[1]), "result"))
+        (answers, done), all_s = task_seconds(spark, lambda: [materialise(d, "knn") for d in search.knn_rounds(queries, trees, p, bound[1])])
+        # the same pairs verified once more are the refinement; the rest of the search is the filter
+        q, t = (d.select(F.col("tree_id").alias(i), F.struct(*d.columns).alias(c)) for d, i, c in ((queries, "query_id", "q"), (trees, "tree_id", "t")))
+        again = materialise(done.select("query_id", "tree_id").join(q, "query_id").join(t, "tree_id"), "done")
+        _, refine_s = task_seconds(spark, lambda: search.verified(again).agg(F.sum("dist")).first())
+        filter_s = max(0.0, all_s - refine_s)
         upto = W.partitionBy("query_id").orderBy("dist", "tree_id").rowsBetween(W.unboundedPreceding, 0)
-        met = result.join(copies, "tree_id").withColumn("met", F.sum("copies").over(upto))
+        met = answers.join(copies, "tree_id").withColumn("met", F.sum("copies").over(upto))
         kth = met.groupBy("query_id").agg(F.coalesce(F.min(F.when(F.col("met") >= p, F.col("dist"))), F.max("dist")).alias("kth"), F.least(F.max("met"), F.lit(p)).cast("long").alias("result"))
         kth = materialise(kth, "kth")
-        within = bounds.join(F.broadcast(kth), "query_id").filter(F.col("bound") <= F.col("kth")).join(copies, "tree_id")
-        accessed = within.groupBy(F.col("query_id").alias("rep")).agg(F.sum("copies").alias("accessed"))
+        some = queries.join(F.broadcast(kth.select("query_id", "kth")), queries["tree_id"] == F.col("query_id")).drop("query_id")
+        within = search.bounded(pairs(some, trees), F.col("q.kth"), bound[1])
+        accessed = within.groupBy(F.col("q.tree_id").alias("rep")).agg(F.sum("t.copies").alias("accessed"))
         counted = kth.select(F.col("query_id").alias("rep"), "result")
     zero = F.lit(0).cast("long")
     out = every.join(accessed, "rep", "left").join(counted, "rep", "left").select("query_id", F.coalesce("accessed", zero).alias("accessed"), F.coalesce("result", zero).alias("result"))
     return materialise(out, "measured").withColumns({"filter_s": F.lit(filter_s), "refine_s": F.lit(refine_s)})
 
 
-def figure(rows: DataFrame) -> DataFrame:
-    """Means over queries, a column for each method: accessed per cent by workload, dataset and parameter."""
-    pct = rows.withColumn("pct", 100 * F.col("accessed") / F.col("trees"))
-    shares = rows.groupBy("workload", "dataset", "k_or_tau").agg(F.round(F.avg(100 * F.col("result") / F.col("trees")), 3).alias("result_pct"))
-    return pct.groupBy("workload", "dataset", "k_or_tau").pivot("method").agg(F.round(F.avg("pct"), 3)).join(shares, ["workload", "dataset", "k_or_tau"])
+def figure(rows: DataFrame, without_itself: bool = False) -> DataFrame:
+    """Means over queries, a column for each method: accessed per cent by workload, dataset and parameter; the share of
+    filter in sequential time, and of filter and refinement together."""
+    less = 1 if without_itself else 0
+    share = lambda c: 100 * (F.col(c) - less) / (F.col("trees") - less)
+    keys = ["workload", "dataset", "k_or_tau"]
+    shares = rows.groupBy(*keys).agg(F.round(F.avg(share("result")), 3).alias("result_pct"))
+    return rows.withColumn("pct", share("accessed")).groupBy(*keys).pivot("method").agg(F.round(F.avg("pct"), 3)).join(shares, keys)
+
+
+def times(rows: DataFrame) -> DataFrame:
+    """By workload, dataset, parameter and method: task seconds over those of sequential search, for the filter alone and with refinement."""
+    by = rows.groupBy("workload", "dataset", "k_or_tau", "method").agg(*[F.first(c).alias(c) for c in ("filter_s", "refine_s", "sequential_s")])
+    whole = F.when(F.col("sequential_s") > 0, F.col("sequential_s"))
+    return by.select("workload", "dataset", "k_or_tau", "method", F.round(F.col("filter_s") / whole, 4).alias("filter_share"), F.round((F.col("filter_s") + F.col("refine_s")) / whole, 4).alias("total_share"))
 
 
 def summary(rows: DataFrame) -> DataFrame:
