@@ -40,7 +40,7 @@ from pyspark.sql import Window as W
 from ..plans.scratch import mark, release
 from .common import materialise, spread, unused, words
 
-BLOCK, COMMON, BATCH = 64, 16, 96
+BLOCK, COMMON, BATCH = 64, 16, 48
 MADE = ("score", "neighbours", "nearest", "cosines", "terms")
 
 
@@ -225,9 +225,8 @@ def fit(docs: DataFrame, labels: DataFrame, k: int = 15, sharpness: float = 9.0,
     """labels: only the rows that may be learned from."""
     labels = labels.select(F.col(id_col).alias("id"), F.col(label_col).cast("int").alias("y"))
     known = labels.filter(F.col("y").isNotNull() & F.col("id").isNotNull()).groupBy("id").agg(F.max("y").alias("y"))
-    chosen = known.orderBy(F.xxhash64("id"), "id").limit(max_examples)
     spark, begin = docs.sparkSession, mark()
-    picked = F.broadcast(spark.createDataFrame(chosen.toPandas(), chosen.schema))  # at most max_examples rows
+    picked = F.broadcast(materialise(known.orderBy(F.xxhash64("id"), "id").limit(max_examples), "chosen"))  # at most max_examples rows
     texts = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"))
     rows = materialise(texts.join(picked, "id").select("id", "y", words(F.col("text")).alias("w")), "examples")
     rows = rows.select("id", "y", "w", F.xxhash64("id").alias("h"), F.sha2(F.array_join("w", " "), 256).alias("copy"))
@@ -245,19 +244,16 @@ def fit(docs: DataFrame, labels: DataFrame, k: int = 15, sharpness: float = 9.0,
     for i, y, hashes in zip(got.column("id").to_pylist(), got.column("y").to_pylist(), got.column("hashes"), strict=True):
         counted.append((i, y, *np.unique(hashes.values.to_numpy(zero_copy_only=False), return_counts=True)))
     del got
-    pair = rows.select(F.explode(F.array_distinct(F.arrays_zip("hashes", "w"))).alias("x")).select("x.hashes", "x.w").distinct().toArrow()
+    # at most max_words words: the examples' vocabulary, and in how many of all documents each of them is
+    pair = F.explode(F.array_distinct(F.arrays_zip(F.col("hashes").alias("h"), F.col("w").alias("word")))).alias("x")
+    vocabulary = materialise(rows.select(pair).select("x.h", "x.word").groupBy("h").agg(F.min("word").alias("word")), "vocabulary")
+    each = spread(docs.select(F.col(text_col))).select(F.explode(F.array_distinct(_hashes(text_col))).alias("h"))
+    df = each.join(F.broadcast(vocabulary.select("h")), "h", "left_semi").groupBy("h").agg(F.count("*").alias("df"))
+    known = vocabulary.join(df, "h", "left").select("h", "word", F.coalesce("df", F.lit(0)).alias("df")).toArrow()
+    h = known.column("h").to_pylist()
+    model = Model(counted, dict(zip(h, known.column("df").to_pylist(), strict=True)), docs.count(), k, sharpness, dict(zip(h, known.column("word").to_pylist(), strict=True)))
     release(spark, begin)
-    spelled = dict(zip(pair.column("hashes").to_pylist(), pair.column("w").to_pylist(), strict=True))
-    return Model(counted, _document_counts(docs, sorted(spelled), text_col), docs.count(), k, sharpness, spelled)
-
-
-def _document_counts(docs: DataFrame, vocabulary: list[int], text_col: str) -> dict[int, int]:
-    """In how many documents each word of the examples is, over all documents; by hash."""
-    spark = docs.sparkSession
-    wanted = F.broadcast(spark.createDataFrame(pa.table({"h": pa.array(vocabulary, pa.int64())})))
-    each = spread(docs.select(text_col)).select(F.explode(F.array_distinct(_hashes(text_col))).alias("h"))
-    counts = each.join(wanted, "h", "left_semi").groupBy("h").agg(F.count("*").alias("df")).toArrow()
-    return dict(zip(counts.column("h").to_pylist(), counts.column("df").to_pylist(), strict=True))
+    return model
 
 
 def _hashes(text_col: str):
