@@ -122,6 +122,8 @@ def test_apps(spark, synthetic):
     chain = spark.range(40).select(F.col("id").alias("a"), (F.col("id") + 1).alias("b"))
     assert components(chain).select("label").distinct().count() == 1
     kept = apps.deduplicate(synthetic, 1)
+    groups = {r.tree_id: r.cluster for r in apps.groups_of(synthetic, 1).collect()}
+    assert {r.tree_id for r in kept.collect()} == {t for t, c in groups.items() if t == c} and len(groups) == 80
     assert join.self_join(bounds.profiles(kept.select(*encode.TREE.fieldNames())), 0).count() == 0
     y = synthetic.select("tree_id", (F.col("tree_id") % 2).alias("y"))
     assert apps.knn_classify(synthetic, y, synthetic.limit(4), 1).count() == 4
@@ -262,6 +264,10 @@ def test_workloads(spark, small):
     assert {"positional", "histogram", "result_pct"} <= set(fig.columns)
     assert workloads.summary(out).filter("method is null and dataset is null and workload is null").count() == 1
     assert workloads.run("W8", spark, small, 20, 2, ("branch",), sequential=False).count() == 2 * 2 * len(workloads.TAUS)
+    measured = workloads.run("T3", spark, small, 20, 2, ("positional",))
+    assert {r.dataset for r in measured.collect()} == {"pages_to_31", "pages_32_to_47", "pages_from_48", "user_days"}
+    assert all(r.total_share > r.filter_share >= 0 for r in workloads.times(measured).collect())
+    assert workloads.figure(measured, without_itself=True).filter("result_pct < 0").count() == 0
 
 
 def test_workloads_are_registered_whole(spark, monkeypatch):
