@@ -36,7 +36,10 @@ def test_golden_branches_and_postings(spark):
     got = rows(branches.branches(golden(spark)).select("tree_id", "pre", "post", F.array_join("branch", ",")))
     assert got[:8] == [(1, 1, 8, "a,b,"), (1, 2, 3, "b,c,b"), (1, 3, 1, "c,,d"), (1, 4, 2, "d,,"), (1, 5, 6, "b,c,e"), (1, 6, 4, "c,,d"), (1, 7, 5, "d,,"), (1, 8, 7, "e,,")]
     p = index.inverted_file(index.branch_rows(golden(spark)))
-    assert rows(index.vectors_from_postings(p).select("tree_id", "branch", "cnt")) == rows(index.branch_vectors(index.branch_rows(golden(spark))))
+    v = index.vectors_from_postings(p)
+    assert rows(v.select("tree_id", "n")) == [(1, 8), (2, 9)]
+    assert all(list(e.pre) == sorted(e.pre) and list(e.post) == sorted(e.post) and e.cnt == len(e.pre) for r in v.collect() for e in r.vector)
+    assert rows(v.select("tree_id", F.inline("vector")).select("tree_id", "branch", "cnt")) == rows(index.branch_vectors(index.branch_rows(golden(spark))))
     assert rows(index.branch_distance(index.branch_rows(golden(spark)).filter("tree_id = 1"), index.branch_rows(golden(spark)).filter("tree_id = 2"))) == [(1, 2, 9)]
     assert index.index_size(p).first()["entries"] == 17
 
@@ -331,3 +334,22 @@ def test_more_queries_than_a_block(spark, synthetic, monkeypatch):
     assert len(blocks) > 1 and all(b.count() <= 6 for b in blocks)
     assert found() == whole
     assert len(whole[3]) == 10 * 80
+
+
+def test_height_of_the_binary_form(spark):
+    t = markup.bracket_trees(spark.createDataFrame([(1, "a"), (2, "a(b)"), (3, "a(b,c,d)"), (4, "a(b(c(d)),e)"), (5, "a(b(c(d,e),f),g(h))")], "i long, t string"), "i", "t")
+    assert [r.h for r in t.orderBy("tree_id").select(branches.binary_height().alias("h")).collect()] == [1, 2, 4, 4, 5]
+    with pytest.warns(UserWarning):
+        assert branches.check_level(t, 4) == 0.8
+    assert branches.check_level(t, 2) == 0.4
+
+
+def test_ranks_without_one_big_sort(spark):
+    t = spark.range(57).select((F.col("id") * 7 % 57).alias("tree_id"), (F.col("id") % 10 + 3).cast("int").alias("n")).repartition(5)
+    want = spark.sql("SELECT 1").count() and sorted((r.n, r.tree_id) for r in t.collect())
+    got = relational.ranked(t, "n", "tree_id").orderBy("rank").collect()
+    assert [(r.n, r.tree_id) for r in got] == want and [r["rank"] for r in got] == list(range(1, 58))
+    from pyspark.sql import Window as W
+
+    plain = t.select("tree_id", "n", F.ntile(8).over(W.orderBy("n", "tree_id")).alias("band"), F.round(F.cume_dist().over(W.orderBy("n")), 6).alias("upto"))
+    assert rows(relational.size_bands(t, 8)) == rows(plain)

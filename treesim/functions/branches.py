@@ -8,6 +8,7 @@ overlap of two bags is the number of common tokens. Keys that collide could only
 
 from __future__ import annotations
 
+import warnings
 from collections.abc import Iterator
 
 import numpy as np
@@ -27,6 +28,23 @@ def factor(q: int) -> int:
     return 2 if q == 1 else 4 * (q - 1) + 1
 
 
+def binary_height() -> Column:
+    """The height of the binary form of a tree, in nodes: a child lies one below its parent or its previous sibling."""
+    before = lambda below, i: F.when(F.get("depth", i) > F.get("depth", i - 1), F.get(below, i - 1)).otherwise(F.get(F.filter(below, lambda b, j: F.get("parent", j) == F.get("parent", i)), F.size(F.filter("parent", lambda p, j: (j < i) & (p == F.get("parent", i)))) - 1))
+    grown_ = F.aggregate(F.sequence(F.lit(1), F.col("n") - 1), F.array(F.lit(1)), lambda below, i: F.concat(below, F.array(before(below, i) + 1)))
+    return F.when(F.col("n") == 1, 1).otherwise(F.array_max(grown_))
+
+
+def check_level(trees: DataFrame, q: int) -> float:
+    """The share of trees whose binary form is no higher than q, so that the root's branch holds all of them; a warning if it
+    is most of them, as bags then say little more than whether trees are equal."""
+    factor(q)
+    share = trees.agg(F.avg((binary_height() <= q).cast("double"))).first()[0] or 0.0
+    if share > 0.5:
+        warnings.warn(f"at level {q} one branch holds the whole tree for {share:.0%} of the trees", stacklevel=2)
+    return share
+
+
 def patterns(trees: DataFrame, q: int = 2) -> DataFrame:
     """The columns of trees with ``branch``: for each node the array of its 2^q - 1 labels."""
     factor(q)

@@ -4,9 +4,9 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql import Window as W
 
 from ..functions.branches import branches, canonical
+from .relational import ranked
 
 
 def branch_rows(trees: DataFrame, q: int = 2) -> DataFrame:
@@ -15,10 +15,10 @@ def branch_rows(trees: DataFrame, q: int = 2) -> DataFrame:
 
 
 def branch_dictionary(rows: DataFrame, with_ids: bool = False) -> DataFrame:
-    """branch, doc_freq, total_cnt; ids by rank in lexicographic order need a global sort and come only on request."""
+    """branch, doc_freq, total_cnt; ids by rank in lexicographic order come only on request."""
     per_tree = rows.groupBy("branch", "tree_id").agg(F.count("*").alias("cnt"))
     d = per_tree.groupBy("branch").agg(F.count("*").alias("doc_freq"), F.sum("cnt").alias("total_cnt"))
-    return d.withColumn("branch_id", F.row_number().over(W.orderBy("branch")).cast("long")) if with_ids else d
+    return ranked(d, "branch", name="branch_id") if with_ids else d
 
 
 def branch_vectors(rows: DataFrame) -> DataFrame:
@@ -34,8 +34,10 @@ def inverted_file(rows: DataFrame) -> DataFrame:
 
 
 def vectors_from_postings(postings: DataFrame) -> DataFrame:
-    """The vectors again, as the inverted file has them."""
-    return postings.select("tree_id", "branch", "cnt")
+    """The vectors again, by one pass over the inverted file: tree_id, n, vector (branch, cnt, and the ascending preorder
+    and postorder numbers of its nodes), sorted by branch."""
+    entry = F.struct("branch", "cnt", "pre", F.array_sort("post").alias("post"))
+    return postings.groupBy("tree_id").agg(F.sum("cnt").cast("int").alias("n"), F.array_sort(F.collect_list(entry)).alias("vector"))
 
 
 def write_index(postings: DataFrame, name: str, buckets: int = 32) -> None:

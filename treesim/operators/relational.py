@@ -6,6 +6,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
+from ..plans.scratch import materialise
+
 
 def band_join(left: DataFrame, right: DataFrame, left_col: str, right_col: str, width: int) -> DataFrame:
     """Rows whose integer columns differ by at most ``width``, as an equi-join on bands: the right side is put into its
@@ -40,10 +42,26 @@ def bag_distance_sets(a: DataFrame, b: DataFrame) -> DataFrame:
     return a.exceptAll(b).union(b.exceptAll(a)).agg(F.count("*").alias("dist"))
 
 
+def ranked(df: DataFrame, *order: str, name: str = "rank") -> DataFrame:
+    """df with its rank by columns that tell all rows apart, from 1. Rows are range-partitioned; only a count for each
+    partition meets in one task."""
+    parts = materialise(df.repartitionByRange(*order).withColumn("_part", F.spark_partition_id()), "ranges")
+    counts = parts.groupBy("_part").agg(F.count("*").alias("_c"))
+    before = counts.withColumn("_before", F.sum("_c").over(W.orderBy("_part")) - F.col("_c")).drop("_c")
+    inside = F.row_number().over(W.partitionBy("_part").orderBy(*order))
+    return parts.withColumn("_nth", inside).join(F.broadcast(before), "_part").withColumn(name, (F.col("_nth") + F.col("_before")).cast("long")).drop("_part", "_nth", "_before")
+
+
 def size_bands(trees: DataFrame, bands: int) -> DataFrame:
-    """tree_id, n, band (equal numbers of trees), share of trees that are no larger."""
-    by_size = W.orderBy("n", "tree_id")
-    return trees.select("tree_id", "n", F.ntile(bands).over(by_size).alias("band"), F.round(F.cume_dist().over(W.orderBy("n")), 6).alias("upto"))
+    """tree_id, n, band (equal numbers of trees, by size), share of trees that are no larger."""
+    rows = ranked(trees.select("tree_id", "n"), "n", "tree_id")
+    sizes = rows.groupBy("n").agg(F.count("*").alias("c"))  # as many rows as there are sizes
+    whole = sizes.agg(F.coalesce(F.sum("c"), F.lit(0))).first()[0]
+    upto = sizes.select("n", F.round(F.sum("c").over(W.orderBy("n")) / F.lit(max(1, whole)), 6).alias("upto"))
+    least, more = divmod(whole, bands)
+    first = more * (least + 1)  # bands that are one larger come first
+    band = F.when(F.col("rank") <= first, F.ceil(F.col("rank") / (least + 1))).otherwise(more + F.ceil((F.col("rank") - first) / max(1, least)))
+    return rows.join(upto, "n").select("tree_id", "n", band.cast("int").alias("band"), "upto")
 
 
 def stratified(df: DataFrame, key: Column, id_col: str, per: int, seed: int = 7) -> DataFrame:

@@ -124,7 +124,8 @@ def branch_alphabet(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @_query(f"WITH {branches_sql(1, 2)} SELECT tree_id, b AS branch, count(*) AS cnt FROM b2 GROUP BY tree_id, b")
 def branch_vectors(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return index.vectors_from_postings(index.inverted_file(index.branch_rows(tables.order_trees(spark, sf_dir, 1))))
+    vectors = index.vectors_from_postings(index.inverted_file(index.branch_rows(tables.order_trees(spark, sf_dir, 1))))
+    return vectors.select("tree_id", F.inline("vector")).select("tree_id", "branch", "cnt")
 
 
 @_query(f"WITH {branches_sql(1, 2)} SELECT b AS branch, tree_id, count(*) AS cnt, string_agg(CAST(pre AS VARCHAR), ',' ORDER BY pre) AS pre, string_agg(CAST(post AS VARCHAR), ',' ORDER BY pre) AS post FROM b2 GROUP BY b, tree_id")

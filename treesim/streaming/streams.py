@@ -9,9 +9,9 @@ from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
 from ..functions.encode import grown
-from ..operators.bounds import profiles
 from ..operators.index import append_index, branch_rows, inverted_file
-from ..operators.search import range_search, verified, pairs
+from ..operators.bounds import pairs, profiles
+from ..operators.search import bounded, range_search, verified
 
 GAP = "6 hours"
 
@@ -68,7 +68,15 @@ def match_stream(arrivals: DataFrame, index: DataFrame, tau: int, sink: Callable
 
 def merge_nearest(state: DataFrame | None, queries: DataFrame, batch: DataFrame, k: int, q: int = 2) -> DataFrame:
     """Standing queries: the k nearest of all trees so far, from the k nearest before and a new batch."""
-    fresh = verified(pairs(queries, profiles(batch, q)))
+    asked, limit = queries, None
+    if state is not None:  # a query that has its k needs no tree beyond the last of them
+        radius = state.groupBy("query_id").agg(F.when(F.count("*") >= k, F.max("dist")).alias("radius"))
+        asked = queries.join(radius, queries["tree_id"] == F.col("query_id"), "left").drop("query_id")
+    near = pairs(asked, profiles(batch, q))
+    if state is not None:
+        limit = F.coalesce(F.col("q.radius"), F.greatest("q.n", "t.n") * 2)
+        near = bounded(near, limit, "optimistic", q)
+    fresh = verified(near, limit)
     both = fresh if state is None else state.select("query_id", "tree_id", "dist").unionByName(fresh)
     near = W.partitionBy("query_id").orderBy("dist", "tree_id")
     return both.dropDuplicates(["query_id", "tree_id"]).withColumn("rank", F.row_number().over(near)).filter(F.col("rank") <= k)
