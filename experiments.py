@@ -17,7 +17,7 @@ def main() -> None:
     from treesim import workloads
 
     n_trees, n_queries = int((sys.argv[1:] or [2000])[0]), int((sys.argv[2:] or [100])[0])
-    spark = SparkSession.builder.master("local[*]").config("spark.sql.shuffle.partitions", "8").config("spark.driver.memory", "12g").config("spark.ui.enabled", "false").config("spark.ui.showConsoleProgress", "false").getOrCreate()
+    spark = SparkSession.builder.master("local[*]").config("spark.sql.shuffle.partitions", "8").config("spark.driver.memory", os.environ.get("EXPERIMENT_MEMORY", "12g")).config("spark.ui.enabled", "false").config("spark.ui.showConsoleProgress", "false").getOrCreate()
     spark.sparkContext.setLogLevel("ERROR")
     sf_dir = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
     print("| Workload | Data | k or tau | " + " | ".join(METHODS) + " | result | filter / sequential | filter + refine / sequential |\n|" + "---|" * (len(METHODS) + 6))

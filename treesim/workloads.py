@@ -7,7 +7,8 @@ tables and the queries whose id is divisible by EVERY; equal trees are then work
 occur, by ``copies``. Every run gives a row per dataset, method and query:
 workload, dataset, method, k_or_tau, query_id, accessed (by a search one after the other in the order of bounds),
 result, trees, and for all queries together the task seconds of filter, refinement and sequential search. Those of
-sequential search are measured on SEQUENTIAL queries and multiplied. A query is a tree of the data and finds itself;
+sequential search are measured on SEQUENTIAL queries and multiplied. All methods find the same answers, so these are worked out
+once, by the first method, and the others' accessed trees counted against them; ``time_all`` has each method search by itself. A query is a tree of the data and finds itself;
 ``result`` and ``accessed`` count it, ``figure`` can leave it out.
 """
 
@@ -36,6 +37,8 @@ SIZE = {f"size{s}": Shape(size=s) for s in (25, 50, 75, 125)}
 LABELS = {f"labels{n}": Shape(labels=n) for n in (8, 16, 32, 64)}
 SWEEPS: dict[str, tuple[str, dict[str, Shape]]] = {"W1": ("range", FANOUT), "W2": ("knn", FANOUT), "W3": ("range", SIZE), "W4": ("knn", SIZE), "W5": ("range", LABELS), "W6": ("knn", LABELS)}
 EVERY, SEQUENTIAL = 50, 4
+#: Queries whose distances to all trees give the mean distance.
+DISTANCES = 5
 KS, TAUS = (5, 10, 15, 20), (1, 2, 3, 5, 7, 10)
 SCHEMA = "workload string, dataset string, method string, k_or_tau int, query_id bigint, accessed bigint, result bigint, trees bigint, filter_s double, refine_s double, sequential_s double"
 BOUND = {"positional": ("positional", "optimistic"), "branch": ("branch", "branch"), "histogram": ("histogram", "histogram"), "folded": ("histogram", "histogram"), "size": ("size", "size")}
@@ -69,7 +72,7 @@ def _kinds(trees: DataFrame) -> tuple[DataFrame, DataFrame]:
     return materialise(dealt(reps.join(copies, "tree_id")), "kinds"), members.filter(F.col("tree_id") % EVERY == 0).toDF("query_id", "rep")
 
 
-def run(workload: str, spark: SparkSession, sf_dir: str, n_trees: int | None = 2000, n_queries: int = 100, methods: tuple[str, ...] = ("positional", "branch", "histogram", "folded"), seed: int = 7, sequential: bool = True) -> DataFrame:
+def run(workload: str, spark: SparkSession, sf_dir: str, n_trees: int | None = 2000, n_queries: int = 100, methods: tuple[str, ...] = ("positional", "branch", "histogram", "folded"), seed: int = 7, sequential: bool = True, time_all: bool = False) -> DataFrame:
     if workload == "W9":
         if n_trees is None:
             trees, asked_ids = _kinds(materialise(dealt(order_trees(spark, sf_dir, 1)), "w9"))
@@ -103,8 +106,8 @@ def run(workload: str, spark: SparkSession, sf_dir: str, n_trees: int | None = 2
         elif workload in ("W7", "W8"):
             params = list(KS if kind == "knn" else TAUS)
         else:
-            params = [max(1, round(mean_distance(plain, sample(queries, 20, seed)) / 5))]
-        made = []
+            params = [max(1, round(mean_distance(plain, sample(queries, DISTANCES, seed)) / 5))]
+        made, known = [], {}
         for method in methods:
             data, asked = plain, queries
             if method == "folded":
@@ -113,36 +116,40 @@ def run(workload: str, spark: SparkSession, sf_dir: str, n_trees: int | None = 2
                 data = materialise(counted_profiles(trees, 2, bins), "folded")
                 asked = materialise(choose(data), "queries")
             for p in params:
-                rows = _measure(spark, kind, asked, data, every, p, BOUND[method]).select(F.lit(workload).alias("workload"), F.lit(name).alias("dataset"), F.lit(method).alias("method"), F.lit(p).alias("k_or_tau"), "query_id", "accessed", "result", F.lit(size).cast("long").alias("trees"), "filter_s", "refine_s", F.lit(seq_s).alias("sequential_s"))
+                own = {} if time_all else known
+                rows = _measure(spark, kind, asked, data, every, p, BOUND[method], own).select(F.lit(workload).alias("workload"), F.lit(name).alias("dataset"), F.lit(method).alias("method"), F.lit(p).alias("k_or_tau"), "query_id", "accessed", "result", F.lit(size).cast("long").alias("trees"), "filter_s", "refine_s", F.lit(seq_s).alias("sequential_s"))
                 made.append(rows)
         frames.append(materialise(reduce(DataFrame.unionByName, made), "rows"))
         release(spark, begin, frames[-1])
     return reduce(DataFrame.unionByName, frames)
 
 
-def _measure(spark: SparkSession, kind: str, queries: DataFrame, trees: DataFrame, every: DataFrame, p: int, bound: tuple[str, str]) -> DataFrame:
-    """every: query_id, rep. Trees and results count by their copies."""
+def _measure(spark: SparkSession, kind: str, queries: DataFrame, trees: DataFrame, every: DataFrame, p: int, bound: tuple[str, str], known: dict) -> DataFrame:
+    """every: query_id, rep. Trees and results count by their copies. known: what another method has found for a parameter."""
     copies = trees.select("tree_id", "copies")
+    filter_s = refine_s = 0.0
     if kind == "range":
         found, filter_s = task_seconds(spark, lambda: materialise(search.range_candidates(queries, trees, p, bound[0]), "candidates"))
-        result, refine_s = task_seconds(spark, lambda: materialise(search.verified(found, p).filter(F.col("dist") <= p), "result"))
-        accessed = found.groupBy(F.col("q.tree_id").alias("rep")).agg(F.sum("t.copies").alias("accessed"))
-        counted = result.join(copies, "tree_id").groupBy(F.col("query_id").alias("rep")).agg(F.sum("copies").alias("result"))
+        if p not in known:
+            result, refine_s = task_seconds(spark, lambda: materialise(search.verified(found, p).filter(F.col("dist") <= p), "result"))
+            known[p] = result.join(copies, "tree_id").groupBy(F.col("query_id").alias("rep")).agg(F.sum("copies").alias("result"))
+        accessed, counted = found.groupBy(F.col("q.tree_id").alias("rep")).agg(F.sum("t.copies").alias("accessed")), known[p]
     else:
-        (answers, done), all_s = task_seconds(spark, lambda: [materialise(d, "knn") for d in search.knn_rounds(queries, trees, p, bound[1])])
-        # the same pairs verified once more are the refinement; the rest of the search is the filter
-        q, t = (d.select(F.col("tree_id").alias(i), F.struct(*d.columns).alias(c)) for d, i, c in ((queries, "query_id", "q"), (trees, "tree_id", "t")))
-        again = materialise(done.select("query_id", "tree_id").join(q, "query_id").join(t, "tree_id"), "done")
-        _, refine_s = task_seconds(spark, lambda: search.verified(again).agg(F.sum("dist")).first())
-        filter_s = max(0.0, all_s - refine_s)
-        upto = W.partitionBy("query_id").orderBy("dist", "tree_id").rowsBetween(W.unboundedPreceding, 0)
-        met = answers.join(copies, "tree_id").withColumn("met", F.sum("copies").over(upto))
-        kth = met.groupBy("query_id").agg(F.coalesce(F.min(F.when(F.col("met") >= p, F.col("dist"))), F.max("dist")).alias("kth"), F.least(F.max("met"), F.lit(p)).cast("long").alias("result"))
-        kth = materialise(kth, "kth")
-        some = queries.join(F.broadcast(kth.select("query_id", "kth")), queries["tree_id"] == F.col("query_id")).drop("query_id")
+        if p not in known:
+            (answers, done), all_s = task_seconds(spark, lambda: [materialise(d, "knn") for d in search.knn_rounds(queries, trees, p, bound[1])])
+            # the same pairs verified once more are the refinement; the rest of the search is the filter
+            q, t = (d.select(F.col("tree_id").alias(i), F.struct(*d.columns).alias(c)) for d, i, c in ((queries, "query_id", "q"), (trees, "tree_id", "t")))
+            again = materialise(done.select("query_id", "tree_id").join(q, "query_id").join(t, "tree_id"), "done")
+            _, refine_s = task_seconds(spark, lambda: search.verified(again).agg(F.sum("dist")).first())
+            filter_s = max(0.0, all_s - refine_s)
+            upto = W.partitionBy("query_id").orderBy("dist", "tree_id").rowsBetween(W.unboundedPreceding, 0)
+            met = answers.join(copies, "tree_id").withColumn("met", F.sum("copies").over(upto))
+            kth = met.groupBy("query_id").agg(F.coalesce(F.min(F.when(F.col("met") >= p, F.col("dist"))), F.max("dist")).alias("kth"), F.least(F.max("met"), F.lit(p)).cast("long").alias("result"))
+            known[p] = materialise(kth, "kth")
+        some = queries.join(F.broadcast(known[p].select("query_id", "kth")), queries["tree_id"] == F.col("query_id")).drop("query_id")
         within = search.bounded(pairs(some, trees), F.col("q.kth"), bound[1])
         accessed = within.groupBy(F.col("q.tree_id").alias("rep")).agg(F.sum("t.copies").alias("accessed"))
-        counted = kth.select(F.col("query_id").alias("rep"), "result")
+        counted = known[p].select(F.col("query_id").alias("rep"), "result")
     zero = F.lit(0).cast("long")
     out = every.join(accessed, "rep", "left").join(counted, "rep", "left").select("query_id", F.coalesce("accessed", zero).alias("accessed"), F.coalesce("result", zero).alias("result"))
     return materialise(out, "measured").withColumns({"filter_s": F.lit(filter_s), "refine_s": F.lit(refine_s)})
