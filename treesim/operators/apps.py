@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
 from ..plans.scratch import materialise
+from .bounds import by_block
 from .components import components
 from .join import representatives, self_join
 from .search import knn_search
@@ -45,9 +46,14 @@ def groups_of(trees: DataFrame, tau: int, q: int = 2) -> DataFrame:
 
 
 def l1_knn(vectors: DataFrame, queries: DataFrame, k: int, id_col: str = "vec_id", vec_col: str = "embedding") -> DataFrame:
-    """query_id, id, dist of the k nearest by L1, natively; the query set is broadcast."""
-    q = F.broadcast(queries.select(F.col(id_col).alias("query_id"), F.col(vec_col).alias("_q")))
-    d = vectors.select(F.col(id_col).alias("id"), F.col(vec_col).alias("_v")).crossJoin(q)
+    """query_id, id, dist of the k nearest by L1, natively; queries are broadcast in blocks."""
+    asked = queries.select(F.col(id_col).alias("tree_id"), F.col(vec_col).alias("_q"))
+    rows = vectors.select(F.col(id_col).alias("id"), F.col(vec_col).alias("_v"))
     l1 = F.aggregate(F.zip_with("_v", "_q", lambda a, b: F.abs(a.cast("double") - b.cast("double"))), F.lit(0.0), lambda s, x: s + x)
     near = W.partitionBy("query_id").orderBy("dist", "id")
-    return d.select("query_id", "id", F.round(l1, 6).alias("dist")).withColumn("rank", F.row_number().over(near)).filter(F.col("rank") <= k)
+
+    def nearest(some: DataFrame) -> DataFrame:
+        d = rows.join(F.broadcast(some), F.lit(True)).select(F.col("tree_id").alias("query_id"), "id", F.round(l1, 6).alias("dist"))
+        return d.withColumn("rank", F.row_number().over(near)).filter(F.col("rank") <= k)
+
+    return by_block(asked, nearest)
